@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from placematch.llm import bpe, langid, packing, quality, sharding
+from placematch.llm import bpe, langid, minmax, packing, pii, quality, sharding
 
 SHARDS = 8
 
@@ -42,12 +42,21 @@ def op7_byte_gru(spark: SparkSession, sf_dir: str) -> DataFrame:
     return langid.predict(docs, langid.fit(docs)).select("doc_id", "held_out", "lang_pred", "score")
 
 
+def op8_bootstrapped_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents")
+    return pii.report(docs, pii.learn(docs))
+
+
 def op9_queue_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     return bpe.round_trip_digest(table(spark, sf_dir, "documents"), vocabulary())
 
 
+def op10_min_max_hashing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return minmax.link(table(spark, sf_dir, "documents"), size=2, percent=80)
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_rendezvous, op5_vector_packing, op6_fourier_quality, op7_byte_gru, op9_queue_bpe)}
+    return {f.__name__: f for f in (op1_rendezvous, op5_vector_packing, op6_fourier_quality, op7_byte_gru, op8_bootstrapped_pii, op9_queue_bpe, op10_min_max_hashing)}
 
 
 def _crc32_sql(text: str) -> str:
