@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from placematch.llm import bpe, langid, minmax, packing, pii, quality, sharding
+from placematch.llm import bpe, langid, minmax, packing, passages, pii, quality, sharding
 
 SHARDS = 8
 
@@ -27,6 +27,10 @@ def op1_rendezvous(spark: SparkSession, sf_dir: str) -> DataFrame:
     return out.select("doc_id", "size", "text_crc32", F.lit("key").alias("law"), "shard", "slot", "grown_shard")
 
 
+def op4_compact_windows(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return passages.find(table(spark, sf_dir, "documents"))
+
+
 def op5_vector_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack_documents(table(spark, sf_dir, "documents"), vocabulary(), ids=False).drop("ids")
 
@@ -56,7 +60,7 @@ def op10_min_max_hashing(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_rendezvous, op5_vector_packing, op6_fourier_quality, op7_byte_gru, op8_bootstrapped_pii, op9_queue_bpe, op10_min_max_hashing)}
+    return {f.__name__: f for f in (op1_rendezvous, op4_compact_windows, op5_vector_packing, op6_fourier_quality, op7_byte_gru, op8_bootstrapped_pii, op9_queue_bpe, op10_min_max_hashing)}
 
 
 def _crc32_sql(text: str) -> str:
