@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from placematch.llm import bpe, langid, minmax, packing, passages, pii, quality, sharding
+from placematch.llm import bpe, langid, minmax, nndescent, packing, passages, pii, quality, sharding, vafile
 
 SHARDS = 8
 
@@ -27,6 +27,15 @@ def op1_rendezvous(spark: SparkSession, sf_dir: str) -> DataFrame:
     return out.select("doc_id", "size", "text_crc32", F.lit("key").alias("law"), "shard", "slot", "grown_shard")
 
 
+def op2_approximation_file(spark: SparkSession, sf_dir: str) -> DataFrame:
+    rows = table(spark, sf_dir, "embeddings")
+    return vafile.search(rows, rows.where("vec_id % 50 = 0"))
+
+
+def op3_nn_descent(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return nndescent.link(table(spark, sf_dir, "embeddings"))
+
+
 def op4_compact_windows(spark: SparkSession, sf_dir: str) -> DataFrame:
     return passages.find(table(spark, sf_dir, "documents"))
 
@@ -60,7 +69,7 @@ def op10_min_max_hashing(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_rendezvous, op4_compact_windows, op5_vector_packing, op6_fourier_quality, op7_byte_gru, op8_bootstrapped_pii, op9_queue_bpe, op10_min_max_hashing)}
+    return {f.__name__: f for f in (op1_rendezvous, op2_approximation_file, op3_nn_descent, op4_compact_windows, op5_vector_packing, op6_fourier_quality, op7_byte_gru, op8_bootstrapped_pii, op9_queue_bpe, op10_min_max_hashing)}
 
 
 def _crc32_sql(text: str) -> str:
@@ -89,4 +98,16 @@ WITH d AS (SELECT doc_id, coalesce(text, '') AS t FROM documents),
 SELECT doc_id, size, text_crc32, 'key' AS law, shard,
  row_number() OVER (PARTITION BY shard ORDER BY md5('slot:' || coalesce(doc_id::VARCHAR, '') || ':' || text_crc32 || ':' || size), doc_id) - 1 AS slot, grown_shard
 FROM r"""
-    return {"op1_rendezvous": op1}
+    usable = "embedding IS NOT NULL AND len(embedding) > 0 AND len(list_filter(embedding, lambda x: x IS NULL OR NOT isfinite(x))) = 0"
+    op2 = f"""
+WITH v AS (SELECT vec_id, list_transform(embedding, lambda x: floor(256 * x::DOUBLE)) AS e FROM embeddings WHERE {usable}),
+ s AS (SELECT q.vec_id AS query_id, r.vec_id, list_dot_product(q.e, r.e)::BIGINT AS score FROM v q JOIN v r ON q.vec_id % 50 = 0 AND q.vec_id <> r.vec_id),
+ o AS (SELECT query_id, row_number() OVER (PARTITION BY query_id ORDER BY score DESC, vec_id)::INTEGER AS rank, vec_id, score FROM s)
+SELECT query_id, rank, vec_id, score FROM o WHERE rank <= 5"""
+    op3 = f"""
+WITH RECURSIVE v AS (SELECT vec_id, label, embedding::DOUBLE[] AS e FROM embeddings WHERE {usable} AND label IS NOT NULL AND list_max(list_transform(embedding, lambda x: abs(x))) > 0),
+ l AS (SELECT a.vec_id AS u, b.vec_id AS v FROM v a JOIN v b ON a.label = b.label AND a.vec_id <> b.vec_id AND list_cosine_similarity(a.e, b.e) >= 0.93),
+ r AS (SELECT vec_id AS u, vec_id AS c FROM embeddings UNION SELECT l.v, r.c FROM r JOIN l ON l.u = r.u),
+ m AS (SELECT u AS vec_id, min(c) AS component_id FROM r GROUP BY u)
+SELECT m.vec_id, (SELECT count(*) FROM l WHERE l.u = m.vec_id) AS n_links, component_id, m.vec_id = component_id AS kept FROM m"""
+    return {"op1_rendezvous": op1, "op2_approximation_file": op2, "op3_nn_descent": op3}
