@@ -178,3 +178,17 @@ def score(docs: DataFrame, model: Model, threshold: float = 0.7, extra: tuple[st
 
     out = text_pass(docs, list(dict.fromkeys(("doc_id", *extra, "text"))), schema, make)
     return out.withColumns({"held_out": held_out(), "predicted": (F.col("score") >= threshold).cast("int")})
+
+
+def accepted(docs: DataFrame, model: Model, threshold: float) -> DataFrame:
+    """The rows of docs with a score of threshold or more, columns as they are."""
+    types = dict(docs.dtypes)
+
+    def make():
+        def work(b):
+            s = model.score(np.array([statistics(t) for t in b["text"]]).reshape(len(b["text"]), N_STATS))
+            return {c: [x for x, ok in zip(v, s >= threshold, strict=True) if ok] for c, v in b.items()}
+
+        return work
+
+    return text_pass(docs, [F.col(f"`{c}`") for c in docs.columns], ", ".join(f"`{c}` {t}" for c, t in types.items()), make)
