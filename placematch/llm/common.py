@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import gc
 import tempfile
 import uuid
 from collections.abc import Callable, Iterator
@@ -47,7 +48,13 @@ class Scratch:
             path.getFileSystem(self.spark.sparkContext._jsc.hadoopConfiguration()).delete(path, True)
 
 
-def text_pass(df: DataFrame, columns: list, schema: str | T.StructType, make: Callable[[], Callable]) -> DataFrame:
+def let_go(spark: SparkSession) -> None:
+    """Lets Spark delete the shuffle files of plans that are done with."""
+    gc.collect()
+    spark.sparkContext._jvm.System.gc()
+
+
+def text_pass(df: DataFrame, columns: list, schema: str | T.StructType, make: Callable[[], Callable], rows: int = 512) -> DataFrame:
     """One Arrow pass over df.select(columns). make() runs once in each task and gives a function from a dict of
     Python lists to a dict of lists (or Arrow arrays) by output column. Whole texts, bounded batches, no shuffle."""
     if isinstance(schema, str):
@@ -57,8 +64,8 @@ def text_pass(df: DataFrame, columns: list, schema: str | T.StructType, make: Ca
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         work = make()
         for batch in batches:
-            for at in range(0, batch.num_rows, 512):
-                part = batch.slice(at, 512)
+            for at in range(0, batch.num_rows, rows):
+                part = batch.slice(at, rows)
                 out = work({name: part.column(i).to_pylist() for i, name in enumerate(part.schema.names)})
                 yield pa.RecordBatch.from_arrays([x if isinstance(x, pa.Array) else pa.array(x, f.type) for f in arrow for x in (out[f.name],)], schema=arrow)
 
