@@ -27,7 +27,7 @@ def edit(pairs: DataFrame, places: DataFrame, normalised: bool = False) -> DataF
     rows = _names(pairs, places)
     d = F.levenshtein("x1", "x2")
     longest = F.greatest(F.length("x1"), F.length("x2"))
-    score = F.when(longest > 0, 1 - d / longest).otherwise(1.0) if normalised else -d.cast("double")
+    score = F.when(longest > 0, 1 - d / longest).otherwise(1.0) if normalised else (0 - d).cast("double")
     return rows.withColumn("score", score).drop("x1", "x2")
 
 
