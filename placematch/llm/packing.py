@@ -25,36 +25,140 @@ from pyspark.sql import functions as F
 
 from placematch.llm.common import text_pass
 
-BLOCK = 4096  # examples that a task packs at once
+AT_ONCE = 1_000_000  # bytes of text that are looked up at once; a longer text is looked up alone
+BLOCK = 1024  # examples that a task packs at once
 SEGMENTS = 512
-_CONTROL = re.compile("[\x1c-\x1f]")  # white space for str.split only
+_ODD = re.compile("[^\0-\u012f\u0132-\u024f]")  # beyond letters whose lower case is one letter and needs no context
 
 
 class LibraryIds:
-    """Ids by the tokenizers library, asked once for each distinct white-space chunk while a bounded memo holds it."""
+    """Ids by the tokenizers library, asked once for each distinct white-space chunk while a bounded memo holds it.
 
-    def __init__(self, path: str, memo: int = 250_000):
+    Chunks are never cut out as Python strings: the bytes of many texts are one array, a chunk is known by its length
+    and two 64-bit hashes from prefix sums, and ids of known chunks are gathered. Where it cannot change an id, letters
+    are lower-cased (as the vocabulary's normaliser does) and a full stop or comma that ends a word is a chunk apart, so
+    that more chunks are alike."""
+
+    def __init__(self, path: str, memo: int = 1_500_000):
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
         from tokenizers import Tokenizer
 
-        self.tokenizer, self.limit, self.memo, self.old = Tokenizer.from_file(path), memo, {}, {}
+        self.tokenizer, self.limit = Tokenizer.from_file(path), memo
         self.tokenizer.no_truncation()
         self.tokenizer.no_padding()
+        r = np.random.default_rng(29)
+        self.values = r.integers(0, 2**63, (2, 256), np.uint64) * np.uint64(2) + np.uint64(1)
+        self.base = r.integers(0, 2**62, 2, np.uint64) * np.uint64(4) + np.uint64(3)
+        self.power = np.ones((2, 1), np.uint64)
+        self.inverse = np.ones((2, 1), np.uint64)
+        self.forget()
+        self.dot, self.comma = self.plain("."), self.plain(",")
+
+    def plain(self, text: str) -> np.ndarray:
+        return np.array(self.tokenizer.encode(text, add_special_tokens=False).ids, np.uint32)
+
+    def forget(self) -> None:
+        self.keys = np.zeros(0, np.uint64)  # hashes of known chunks, sorted, and their numbers
+        self.numbers = np.zeros(0, np.int64)
+        self.check = np.zeros(1024, np.uint64)
+        self.begin = np.zeros(1025, np.int64)  # of each known chunk's ids in self.ids
+        self.ids = np.zeros(4096, np.uint32)
+
+    def powers(self, n: int) -> None:
+        """Powers of the bases and of their inverses modulo 2**64, up to n - 1."""
+        if self.power.shape[1] < n:
+            n = max(n, AT_ONCE + 1024)
+            for i in (0, 1):
+                inverse = np.uint64(pow(int(self.base[i]), -1, 2**64))
+                fill = lambda x: np.cumprod(np.r_[np.uint64(1), np.full(n - 1, x, np.uint64)], dtype=np.uint64)
+                if i == 0:
+                    power, back = np.empty((2, n), np.uint64), np.empty((2, n), np.uint64)
+                power[i], back[i] = fill(self.base[i]), fill(inverse)
+            self.power, self.inverse = power, back
 
     def __call__(self, texts: list[str | None]) -> list[np.ndarray]:
-        cut = [t.split(" ") if _CONTROL.search(t) else t.split() for t in (t or "" for t in texts)]
-        memo, old = self.memo, self.old
-        need = {c for chunks in cut for c in chunks if c not in memo}
-        for c in [c for c in need if c in old]:
-            memo[c] = old[c]
-            need.discard(c)
-        need = list(need)
-        for c, e in zip(need, self.tokenizer.encode_batch(need, add_special_tokens=False), strict=True):
-            memo[c] = np.array(e.ids, "<u4").tobytes()
-        out = [np.frombuffer(b"".join(map(memo.__getitem__, chunks)), "<u4") for chunks in cut]
-        if len(memo) > self.limit:
-            self.old, self.memo = memo, {}
-        return out
+        out: list[np.ndarray] = []
+        group, held = [], 0
+        for t in texts:
+            raw = (t or "").encode() if not t or "|>" in t or _ODD.search(t) else t.lower().encode()
+            if held + len(raw) > AT_ONCE and group:
+                out += self._ids(group)
+                group, held = [], 0
+            group.append(raw)
+            held += len(raw) + 1
+        return out + (self._ids(group) if group else [])
+
+    def _ids(self, texts: list[bytes]) -> list[np.ndarray]:
+        raw = b"\n".join([b"", *texts, b""])
+        x = np.frombuffer(raw, np.uint8)
+        n = len(x)
+        self.powers(n)
+        white = (x == 32) | ((x >= 9) & (x <= 13))
+        edge = np.flatnonzero(np.diff(white))
+        starts, ends = edge[::2] + 1, edge[1::2] + 1
+        # A stop or comma after an ASCII letter, at the end of a chunk.
+        last, before = x[ends - 1], x[np.maximum(ends - 2, 0)]
+        mark = ((last == 46) | (last == 44)) & (before >= 97) & (before <= 122) & (ends - starts > 1)
+        stop = last == 46
+        ends = ends - mark
+        hashes = []
+        for i in (0, 1):
+            total = np.empty(n + 1, np.uint64)
+            total[0] = 0
+            np.cumsum(self.values[i][x] * self.power[i, :n], out=total[1:])
+            hashes.append((total[ends] - total[starts]) * self.inverse[i, starts] + (ends - starts).astype(np.uint64))
+        one, two = hashes
+        distinct, first, which = np.unique(one, return_index=True, return_inverse=True)
+        if (two != two[first][which]).any():  # two chunks of one hash: read all as they are
+            return [self.plain(t.decode()) for t in texts]
+        number = self._numbers(raw, distinct, two[first], starts[first], ends[first])
+        if number is None:
+            return [self.plain(t.decode()) for t in texts]
+        begin = self.begin[number]
+        count = self.begin[number + 1] - begin
+        size = count[which] + mark
+        at = np.cumsum(size) - size
+        ids = np.empty(int(size.sum()), np.uint32)
+        own = count[which]
+        target = np.repeat(at - (np.cumsum(own) - own), own) + np.arange(int(own.sum()))
+        source = np.repeat(begin[which] - (np.cumsum(own) - own), own) + np.arange(int(own.sum()))
+        ids[target] = self.ids[source]
+        tail = at + size - 1
+        ids[tail[mark & stop]] = self.dot[0]
+        ids[tail[mark & ~stop]] = self.comma[0]
+        lengths = np.fromiter(map(len, texts), np.int64, len(texts)) + 1
+        bounds = np.r_[at, len(ids)][np.searchsorted(starts, np.cumsum(np.r_[0, lengths]))]
+        return [ids[s:e] for s, e in zip(bounds[:-1], bounds[1:], strict=True)]
+
+    def _numbers(self, raw: bytes, one: np.ndarray, two: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> np.ndarray | None:
+        """The number of each distinct chunk among the known ones; None where a hash is known for another chunk."""
+        if len(self.keys) > self.limit:
+            self.forget()
+        place = np.searchsorted(self.keys, one)
+        number = np.full(len(one), -1)
+        near = np.flatnonzero(place < len(self.keys))
+        near = near[self.keys[place[near]] == one[near]]
+        number[near] = self.numbers[place[near]]
+        if (self.check[number[near]] != two[near]).any():
+            return None
+        new = np.flatnonzero(number < 0)
+        if len(new):
+            chunks = [raw[s:e].decode() for s, e in zip(starts[new].tolist(), ends[new].tolist(), strict=True)]
+            ids = [e.ids for e in self.tokenizer.encode_batch(chunks, add_special_tokens=False)]
+            n = len(self.keys)
+            m = int(self.begin[n])
+            sizes = np.fromiter(map(len, ids), np.int64, len(ids))
+            flat = np.fromiter((i for own in ids for i in own), np.uint32, int(sizes.sum()))
+            while n + len(new) > len(self.check):
+                self.check, self.begin = np.r_[self.check, np.zeros_like(self.check)], np.r_[self.begin, np.zeros(len(self.check), np.int64)]
+            while m + len(flat) > len(self.ids):
+                self.ids = np.r_[self.ids, np.zeros_like(self.ids)]
+            self.check[n : n + len(new)] = two[new]
+            self.begin[n + 1 : n + 1 + len(new)] = m + np.cumsum(sizes)
+            self.ids[m : m + len(flat)] = flat
+            number[new] = np.arange(n, n + len(new))
+            self.keys, self.numbers = np.insert(self.keys, place[new], one[new]), np.insert(self.numbers, place[new], number[new])
+        return number
 
 
 @functools.lru_cache(maxsize=2)
@@ -152,7 +256,7 @@ def pack_documents(df: DataFrame, path: str, tokens: int = 4096, segments: int =
 
         return work
 
-    cut = text_pass(df, ["doc_id", "text"], PIECES, make)
+    cut = text_pass(df, ["doc_id", "text"], PIECES, make, rows=1024)
     keep = _scratch(df)
     cut = keep.keep(cut)
     full = cut.where("sequence_id is not null")
