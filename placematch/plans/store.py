@@ -8,12 +8,15 @@ import uuid
 from pyspark.sql import DataFrame, SparkSession
 
 
+_TEMPORARY: dict[str, str] = {}
+
+
 def shared_folder(spark: SparkSession) -> str:
     """The session's spark.checkpoint.dir; a temporary folder where it is unset (tests)."""
     there = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir")
     if not there:
-        there = tempfile.mkdtemp(prefix="placematch-")
-        spark.conf.set("spark.checkpoint.dir", there)
+        there = _TEMPORARY.setdefault(spark.sparkContext.applicationId, "") or tempfile.mkdtemp(prefix="placematch-")
+        _TEMPORARY[spark.sparkContext.applicationId] = there
     return there.rstrip("/")
 
 
