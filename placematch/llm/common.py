@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import gc
 import tempfile
+import time
 import uuid
 from collections.abc import Callable, Iterator
 
@@ -16,15 +17,21 @@ from pyspark.sql.pandas.types import to_arrow_schema
 WHITE = "\t\n\x0b\x0c\r \x85\xa0                　"
 
 
+_TEMPORARY: dict[str, str] = {}
+
+
 def shared_folder(spark: SparkSession) -> str:
     """The folder that driver and executors share; a temporary one only where the session names none (tests)."""
     there = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir")
     if not there:
-        there = tempfile.mkdtemp(prefix="placematch-")
-        spark.conf.set("spark.checkpoint.dir", there)
+        there = _TEMPORARY.setdefault(spark.sparkContext.applicationId, "") or tempfile.mkdtemp(prefix="placematch-")
+        _TEMPORARY[spark.sparkContext.applicationId] = there
     return there.rstrip("/")
 
 
+BATCH = 2048
+
+
 class Scratch:
     """Tables written to the shared folder: a lost executor re-reads them, and lineage ends there."""
 
@@ -50,18 +57,32 @@ class Scratch:
 
 def let_go(spark: SparkSession) -> None:
     """Lets Spark delete the shuffle files of plans that are done with."""
-    gc.collect()
-    spark.sparkContext._jvm.System.gc()
+    for _ in range(2):  # the second finds what the first has set free
+        gc.collect()
+        spark.sparkContext._jvm.System.gc()
+        time.sleep(0.4)
+
+
+_held: dict[str, Callable[[], None]] = {}
+
+
+def hold(name: str, clear: Callable[[], None]) -> None:
+    """Says that a Python worker fills the named memo; memos of other names are cleared, as workers outlive operators."""
+    for other in [k for k in _held if k != name]:
+        _held.pop(other)()
+    _held[name] = clear
 
 
-def text_pass(df: DataFrame, columns: list, schema: str | T.StructType, make: Callable[[], Callable], rows: int = 512) -> DataFrame:
+def text_pass(df: DataFrame, columns: list, schema: str | T.StructType, make: Callable[[], Callable], rows: int = 512, memo: tuple[str, Callable[[], None]] = ("", bool)) -> DataFrame:
     """One Arrow pass over df.select(columns). make() runs once in each task and gives a function from a dict of
-    Python lists to a dict of lists (or Arrow arrays) by output column. Whole texts, bounded batches, no shuffle."""
+    Python lists to a dict of lists (or Arrow arrays) by output column. Whole texts, bounded batches, no shuffle. memo: the
+    name of the memo that the pass fills, and what clears it."""
     if isinstance(schema, str):
         schema = T._parse_datatype_string(schema)
     arrow = to_arrow_schema(schema)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        hold(*memo)
         work = make()
         for batch in batches:
             for at in range(0, batch.num_rows, rows):
@@ -69,6 +90,9 @@ def text_pass(df: DataFrame, columns: list, schema: str | T.StructType, make: Ca
                 out = work({name: part.column(i).to_pylist() for i, name in enumerate(part.schema.names)})
                 yield pa.RecordBatch.from_arrays([x if isinstance(x, pa.Array) else pa.array(x, f.type) for f in arrow for x in (out[f.name],)], schema=arrow)
 
+    conf = df.sparkSession.conf
+    if int(conf.get("spark.sql.execution.arrow.maxRecordsPerBatch")) > BATCH:
+        conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", BATCH)  # long texts: 10,000 of them are too many at once
     return df.select(*columns).mapInArrow(run, schema)
 
 

@@ -13,7 +13,7 @@ class WordHashes(dict):
     """Hash of each word, remembered for a bounded number of words."""
 
     def __missing__(self, word: bytes) -> int:
-        if len(self) > 600_000:
+        if len(self) > 150_000:
             self.clear()
         self[word] = h = xxhash.xxh64_intdigest(word)
         return h
@@ -22,6 +22,11 @@ class WordHashes(dict):
 _HASHES = WordHashes()
 
 
+def clear_words() -> None:
+    _HASHES.clear()
+
+
+
 def words(text: str | None) -> list[bytes]:
     """Maximal runs of bytes other than space and U+0009 to U+000D, with A-Z in lower case."""
     return (text or "").encode().translate(LOWER).split()
@@ -46,5 +51,20 @@ def shingles(ws: list[bytes], size: int) -> np.ndarray:
     return out
 
 
+def shingles_of_all(texts: list[list[bytes]], size: int) -> tuple[np.ndarray, np.ndarray]:
+    """Shingles of many texts of `size` words or more one after another, and where each text's begin (one more at the
+    end): the same hashes as shingles(), with few numpy calls. Texts of fewer words have none here."""
+    counts = np.fromiter(map(len, texts), np.int64, len(texts))
+    h = np.fromiter((_HASHES[w] for ws in texts for w in ws), np.uint64, int(counts.sum()))
+    each = np.maximum(counts - size + 1, 0)
+    n = max(len(h) - size + 1, 0)
+    out = np.full(n, size, np.uint64)
+    for i in range(size):
+        out = mix(out * _MULTIPLY + h[i : i + n])
+    first = np.cumsum(counts) - counts
+    at = np.repeat(first - (np.cumsum(each) - each), each) + np.arange(int(each.sum()))
+    return out[at], np.r_[0, np.cumsum(each)]
+
+
 def shingle_set(text: str | None, size: int) -> np.ndarray:
     return np.unique(shingles(words(text), size))

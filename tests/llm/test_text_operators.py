@@ -193,6 +193,7 @@ def test_many_patterns_take_several_passes(spark, monkeypatch):
     patterns = spark.createDataFrame([("card no",), ("ref no",), ("and ref",)], "pattern string")
     pii_rows = pii.spans(docs, patterns).collect()
     assert [(x["kind"], x["start"]) for x in pii_rows[0]["found"]] == [("id", 8), ("id", 28)]
+    assert pii.redact(docs, patterns).first()["text"] == "card no [ID] and ref no [ID]"
 
 
 def test_pii_query(spark):
