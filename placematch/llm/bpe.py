@@ -129,13 +129,17 @@ def load(path: str) -> MergeQueueBpe:
     return MergeQueueBpe(path)
 
 
+def clear_bpe() -> None:
+    load.cache_clear()
+
+
 def encode(df: DataFrame, path: str, id_column: str = "doc_id", text_column: str = "text") -> DataFrame:
     """(id, ids array<int>) of every whole text."""
     def make():
         bpe = load(path)
         return lambda b: {id_column: b[id_column], "ids": [bpe.encode(t) for t in b[text_column]]}
 
-    return text_pass(df, [id_column, text_column], f"{id_column} {dict(df.dtypes)[id_column]}, ids array<int>", make)
+    return text_pass(df, [id_column, text_column], f"{id_column} {dict(df.dtypes)[id_column]}, ids array<int>", make, memo=("bpe", clear_bpe))
 
 
 def decode(df: DataFrame, path: str, id_column: str = "doc_id", ids_column: str = "ids") -> DataFrame:
@@ -144,7 +148,7 @@ def decode(df: DataFrame, path: str, id_column: str = "doc_id", ids_column: str
         bpe = load(path)
         return lambda b: {id_column: b[id_column], "text": [bpe.decode(x or []) for x in b[ids_column]]}
 
-    return text_pass(df, [id_column, ids_column], f"{id_column} {dict(df.dtypes)[id_column]}, text string", make)
+    return text_pass(df, [id_column, ids_column], f"{id_column} {dict(df.dtypes)[id_column]}, text string", make, memo=("bpe", clear_bpe))
 
 
 def round_trip_digest(df: DataFrame, path: str) -> DataFrame:
@@ -163,4 +167,4 @@ def round_trip_digest(df: DataFrame, path: str) -> DataFrame:
 
         return work
 
-    return text_pass(df, ["doc_id", "text"], "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string", make)
+    return text_pass(df, ["doc_id", "text"], "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string", make, memo=("bpe", clear_bpe))

@@ -26,7 +26,7 @@ from pyspark.sql import functions as F
 
 from placematch.llm.common import Scratch, let_go, text_pass
 from placematch.llm.components import components
-from placematch.llm.shingles import mix, shingle_set
+from placematch.llm.shingles import clear_words, mix, shingle_set
 
 ROWS, BANDS = 5, 24
 BLOCK = 64
@@ -80,7 +80,7 @@ def signatures(docs: DataFrame, size: int, rows: int = ROWS, count: int = BANDS)
 
         return work
 
-    return text_pass(docs, ["doc_id", "text"], "doc_id long, n_shingles long, set_hash binary, keys array<long>, low binary", make)
+    return text_pass(docs, ["doc_id", "text"], "doc_id long, n_shingles long, set_hash binary, keys array<long>, low binary", make, memo=("words", clear_words))
 
 
 def confirmed(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
@@ -166,7 +166,7 @@ def link(docs: DataFrame, size: int = 5, percent: int = 80, rows: int = ROWS, co
     # The sets of the classes that share a bucket, read once.
     needed = buckets.groupBy("node").agg((F.sum("m") - F.count("*")).alias("fellows"))
     texts = docs.select(F.col("doc_id").alias("node"), "text").join(needed.select("node"), "node", "left_semi")
-    sets = keep.keep(text_pass(texts, ["node", "text"], "node long, own binary", lambda: lambda b: {"node": b["node"], "own": [shingle_set(t, size).tobytes() for t in b["text"]]}))
+    sets = keep.keep(text_pass(texts, ["node", "text"], "node long, own binary", lambda: lambda b: {"node": b["node"], "own": [shingle_set(t, size).tobytes() for t in b["text"]]}, memo=("words", clear_words)))
     if not sig.groupBy("doc_id").count().where("doc_id is not null and count > 1").isEmpty():
         sets = keep.keep(sets.dropDuplicates(["node"]))
     let_go(docs.sparkSession)
@@ -178,6 +178,7 @@ def link(docs: DataFrame, size: int = 5, percent: int = 80, rows: int = ROWS, co
     small = text_pass(sets, ["node", "own"], "node long, small binary", lambda: lambda b: {"node": b["node"], "small": [np.frombuffer(x, "<u8").astype("<u2").tobytes() for x in b["own"]]})
     more = keep.keep(rest(buckets, components(found, keep), small, percent, keep))
     labels = components(found.unionByName(confirmed(more, sets, percent)), keep)
+    keep.drop(*range(3, keep.n))  # all but the signatures, the classes and the last table of components
     of_class = classes.select("n_shingles", "set_hash", F.col("node").alias("own")).join(labels.withColumnRenamed("node", "own"), "own", "left").select("n_shingles", "set_hash", F.coalesce("component", "own").alias("component"))
     out = sig.select("doc_id", "n_shingles", "set_hash").join(of_class, ["n_shingles", "set_hash"], "left")
     out = out.withColumn("component_id", F.when((F.col("n_shingles") > 0) & F.col("doc_id").isNotNull(), F.col("component")).otherwise(F.col("doc_id")))

@@ -166,6 +166,10 @@ def library_ids(path: str) -> LibraryIds:
     return LibraryIds(path)
 
 
+def clear_library() -> None:
+    library_ids.cache_clear()
+
+
 class Packer:
     """Packs items (tokens, loss-bearing tokens; a segment each) into sequences within three limits."""
 
@@ -256,7 +260,7 @@ def pack_documents(df: DataFrame, path: str, tokens: int = 4096, segments: int =
 
         return work
 
-    cut = text_pass(df, ["doc_id", "text"], PIECES, make, rows=1024)
+    cut = text_pass(df, ["doc_id", "text"], PIECES, make, rows=1024, memo=("library", clear_library))
     keep = _scratch(df)
     cut = keep.keep(cut)
     full = cut.where("sequence_id is not null")

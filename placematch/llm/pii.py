@@ -154,12 +154,16 @@ def _chunks(patterns: DataFrame | None) -> list[frozenset[str]]:
 
 
 def spans(docs: DataFrame, patterns: DataFrame | None, extra: tuple[str, ...] = ("doc_id",)) -> DataFrame:
-    """The columns `extra`, base and found: arrays of (kind, start, end). At most PATTERNS_AT_ONCE patterns are held at a time."""
+    """The columns `extra`, text, base and found: arrays of (kind, start, end). At most PATTERNS_AT_ONCE patterns are held at a time."""
+    return _spans(docs, _chunks(patterns), extra)
+
+
+def _spans(docs: DataFrame, chunks: list[frozenset[str]], extra: tuple[str, ...]) -> DataFrame:
     sc = docs.sparkSession.sparkContext
     types = dict(docs.dtypes)
     span = "array<struct<kind:string,start:long,end:long>>"
     out, first = docs, True
-    for chunk in _chunks(patterns):
+    for chunk in chunks:
         shared = sc.broadcast(chunk)
         columns = list(dict.fromkeys((*extra, "text"))) + ([] if first else ["base", "found"])
 
@@ -201,15 +205,22 @@ def redacted(text: str | None, found: list[tuple[str, int, int]]) -> str | None:
 
 def redact(docs: DataFrame, patterns: DataFrame | None) -> DataFrame:
     """docs with every span replaced in text, and n_chars, where there is one, counted anew; other columns stay."""
-    names = tuple(c for c in docs.columns if c != "text")
-    out = spans(docs, patterns, extra=(*names,))
+    chunks = _chunks(patterns)
     types = dict(docs.dtypes)
+    names = tuple(c for c in docs.columns if c != "text")
+    # One chunk of patterns: find and replace in one pass. More: the spans of all but the last are carried along.
+    out = docs if len(chunks) == 1 else _spans(docs, chunks[:-1], names)
+    shared = docs.sparkSession.sparkContext.broadcast(chunks[-1])
 
     def make():
         def work(b):
-            done = [redacted(t, [(x["kind"], x["start"], x["end"]) for x in base + found]) for t, base, found in zip(b["text"], b["base"], b["found"], strict=True)]
+            done = []
+            for i, t in enumerate(b["text"]):
+                base = base_spans(t)
+                before = [(x["kind"], x["start"], x["end"]) for x in b["found"][i]] if "found" in b else []
+                done.append(redacted(t, base + before + _found(t, base, shared.value)))
             return b | {"text": done} | ({"n_chars": [len(t) if t is not None else n for t, n in zip(done, b["n_chars"], strict=True)]} if "n_chars" in b else {})
 
         return work
 
-    return text_pass(out, [*docs.columns, "base", "found"], ", ".join(f"`{c}` {types[c]}" for c in docs.columns), make)
+    return text_pass(out, [*docs.columns, *(["found"] if len(chunks) > 1 else [])], ", ".join(f"`{c}` {types[c]}" for c in docs.columns), make)
