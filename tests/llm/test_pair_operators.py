@@ -236,6 +236,29 @@ def test_planted_passages(spark):
     assert all(left[d] == t for d, t in texts.items() if d not in {x for v in holds.values() for x in v})
 
 
+def test_passages_that_the_first_document_of_a_key_does_not_hold(spark):
+    r = np.random.default_rng(7)
+    word = lambda: f"u{r.integers(0, 10**7)}"
+    line = [word() for _ in range(30)]  # all documents hold it, and every key of it is the first document's
+    left, right = [[word() for _ in range(40)] for _ in range(2)]
+    near = [list(left), list(left)]
+    near[0][33], near[1][33] = word(), word()
+    own = lambda n: [word() for _ in range(n)]
+    rows = [own(80) + line + own(80), own(80) + left + line + right + own(80), own(80) + near[0] + line + right + own(80), own(60) + near[1] + line + own(70)]
+    rows += [own(50) + line + own(50) for _ in range(20)]
+    df = spark.createDataFrame([(i, " ".join(w)) for i, w in enumerate(rows)], "doc_id long, text string")
+    assert {w["doc_id"] for w in passages.find(df).collect()} == {2, 3}
+
+
+def test_open_windows_meet_all_earlier_documents(spark, tmp_path):
+    columns = "key long, doc_id long, l int, c int, r int, halves int, part int"
+    rows = [(8 * k + fn, d, 0, 30, 60, 0, 0) for d in range(5) for k, fn in ((1, 0), (2, 1))] + [(24, 5, 0, 30, 60, 0, 0), (24, 6, 0, 30, 60, 0, 0)]
+    found = spark.createDataFrame([(2, 10, 90, 0, 10, 90, 1.0)], passages.PASSAGE)
+    met = passages._rest(spark.createDataFrame(rows, columns), found, 5, 2, Scratch(spark, "t")).collect()
+    assert {(w["a"], w["b"]) for w in met} == {(a, b) for b in (1, 3, 4) for a in range(b)}
+    assert {w["fn"] for w in met} == {0, 1}
+
+
 def test_passages_of_odd_rows(spark, odd_docs, no_docs):
     twice = odd_docs.unionByName(odd_docs.where("doc_id = 2").withColumn("doc_id", F.lit(9).cast("long")))
     found = passages.find(twice).collect()
