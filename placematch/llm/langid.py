@@ -171,6 +171,11 @@ class Pooler:
         return out
 
 
+def drawn(ws: list, count: int) -> list:
+    """At most `count` of a text's segments, at even steps from its first to its last."""
+    return ws if len(ws) <= count else [ws[i] for i in np.linspace(0, len(ws) - 1, count).astype(int)]
+
+
 def fit(docs: DataFrame, sample: int = SAMPLE, per_text: int = 60, train=None, **options) -> Network | None:
     """A network from (text, lang) of rows with both; per_text: segments drawn, at even steps, from each sampled text."""
     rows = docs.where(F.col("lang").isNotNull() & F.col("text").isNotNull() & (~held_out() if train is None else train))
@@ -182,7 +187,7 @@ def fit(docs: DataFrame, sample: int = SAMPLE, per_text: int = 60, train=None, *
             out = {"lang": b["lang"], "words": []}
             for t in b["text"]:
                 ws = segments(t)
-                out["words"].append(ws[:: max(1, len(ws) // per_text)][:per_text])
+                out["words"].append(drawn(ws, per_text))
             return out
 
         return work

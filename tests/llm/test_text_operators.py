@@ -202,3 +202,9 @@ def test_pii_query(spark):
         spans = plain_spans(t)
         assert [got[i][f"n_{k}"] for k in PATTERNS] == [sum(s[0] == k for s in spans) for k in PATTERNS]
         assert got[i]["spans"].startswith(",".join(f"{k}:{s}:{e}" for k, s, e in spans))
+
+
+def test_drawn_segments_span_the_text():
+    for n in (0, 1, 59, 60, 61, 119, 179, 1000):
+        got = langid.drawn(list(range(n)), 60)
+        assert len(got) == len(set(got)) == min(n, 60) and (n == 0 or (got[0], got[-1]) == (0, n - 1))
