@@ -3,9 +3,10 @@
 Equal vectors of a label are one node from the start. Each node starts with neighbours from short runs of rows sorted
 by random hyperplane codes. A round then joins every node's neighbours, forward and reverse, among themselves
 (neighbours of neighbours), scores the pairs exactly and keeps each node's best `width`; rounds go on until few lists
-change. Nodes whose whole list lies above the threshold are saturated: their lists are enlarged to all members of their
-component, compared in blocks. An audit compares a stated number of nodes with all rows of their label; while recall is
-below the target, more starts and rounds follow. Edges at or above the threshold are the links.
+change. Lists hold `width` neighbours and may miss some, so all rows of a label are then compared exactly in blocks, which
+grows with the square of a label: edges at or above the threshold are the links.
+An audit compares a stated number of nodes with all rows of their label and logs the descent's own recall; while that is
+below the target, more starts and rounds follow.
 
 Cosines are computed in double precision from the input components. Rows whose vector is null, empty, all zero or has a
 null, NaN or infinite component, and rows whose label is null, link with nothing: their component is their own id.
@@ -26,6 +27,7 @@ from placematch.llm.vafile import usable
 
 WIDTH = 12
 RUN = 192
+BLOCK = 512
 AUDIT = 128
 EDGE = "u long, v long, sim double"
 
@@ -131,17 +133,13 @@ def joined(graph: DataFrame, nodes: DataFrame, width: int, salt: int) -> DataFra
     return grouped.select("near").mapInArrow(run, EDGE)
 
 
-def enlarged(nodes: DataFrame, graph: DataFrame, threshold: float, keep: Scratch) -> DataFrame:
-    """Edges of components with a saturated node: all members, in block pairs of RUN x RUN rows."""
-    links = graph.where(F.col("sim") >= threshold)
-    group = keep.keep(components(links.select("u", "v"), keep, "u", "v"))
-    full = group.join(links.groupBy("u").count().where(F.col("count") >= WIDTH).select(F.col("u").alias("node")), "node", "left_semi").select("component").distinct()
-    placed = group.join(full, "component", "left_semi").join(nodes.select("node", "raw"), "node")
-    sizes = group.join(full, "component", "left_semi").groupBy("component").agg(F.ceil(F.count("*") / RUN).cast("int").alias("blocks"))
-    placed = placed.join(sizes, "component").withColumn("block", F.pmod(F.xxhash64("node"), F.col("blocks")).cast("int"))
-    packed = keep.keep(placed.groupBy("component", "block", "blocks").agg(F.collect_list(F.struct("node", "raw")).alias("rows")))
-    one = packed.select("component", F.col("rows").alias("x"), "block", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("other"))
-    pairs = one.where("other <= block").join(packed.select("component", F.col("block").alias("other"), F.col("rows").alias("y")), ["component", "other"])
+def exact(nodes: DataFrame, threshold: float, keep: Scratch) -> DataFrame:
+    """All edges at or above the threshold: the rows of each label and length, in block pairs of BLOCK x BLOCK rows."""
+    sizes = nodes.groupBy("label", "size").agg(F.ceil(F.count("*") / BLOCK).cast("int").alias("blocks"))
+    placed = nodes.join(sizes, ["label", "size"]).withColumn("block", F.pmod(F.xxhash64("node"), F.col("blocks")).cast("int"))
+    packed = keep.keep(placed.groupBy("label", "size", "block", "blocks").agg(F.collect_list(F.struct("node", "raw")).alias("rows")))
+    one = packed.select("label", "size", F.col("rows").alias("x"), "block", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("other"))
+    pairs = one.where("other <= block").join(packed.select("label", "size", F.col("block").alias("other"), F.col("rows").alias("y")), ["label", "size", "other"])
 
     def run(batches):
         for batch in batches:
@@ -212,14 +210,13 @@ def link(vectors: DataFrame, threshold: float = 0.93, width: int = WIDTH, tables
             total, graph = more.count(), more
             if changed <= 0.002 * total:
                 break
-        edges = keep.keep(graph.unionByName(enlarged(nodes, graph, threshold, keep)).where(F.col("sim") >= threshold).groupBy("u", "v").agg(F.max("sim").alias("sim")))
-        edges_and_near = edges.unionByName(graph)
-        n, hit = audit(nodes, edges_and_near, threshold, salt=attempt)
+        n, hit = audit(nodes, graph, threshold, salt=attempt)
         if log is not None:
             log.append((n, hit))
         if n == 0 or hit >= recall * n:
             break
         graph = keep.keep(best(graph.unionByName(starts(nodes, tables, 50 + attempt, width)), width))
+    edges = keep.keep(exact(nodes, threshold, keep))
     both = edges.select("u", "v").unionByName(edges.select(F.col("v").alias("u"), F.col("u").alias("v"))).distinct()
     copies = nodes.select(F.col("node").alias("v"), "copies")
     linked = both.join(copies, "v").groupBy("u").agg(F.sum("copies").alias("others"))

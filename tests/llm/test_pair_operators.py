@@ -118,6 +118,17 @@ def test_nn_descent_with_groups_and_odd_vectors(spark, monkeypatch):
     assert nndescent.link(df.where("false")).isEmpty()
 
 
+def test_links_between_saturated_groups(spark):
+    r = np.random.default_rng(5)
+    way = np.linalg.qr(r.normal(size=(64, 2)))[0].T
+    x = np.concatenate([way[0] + s * 0.17 * way[1] + 0.005 * r.normal(size=(60, 64)) for s in (-1, 1)])
+    u = x / np.linalg.norm(x, axis=1, keepdims=True)
+    want = (u @ u.T >= 0.93).sum(1) - 1
+    df = spark.createDataFrame([(i, [float(v) for v in x[i]], 0) for i in range(120)], "vec_id long, embedding array<double>, label int")
+    got = {w["vec_id"]: (w["n_links"], w["component_id"]) for w in nndescent.link(df, threshold=0.93).collect()}
+    assert (want == 119).all() and got == {i: (119, 0) for i in range(120)}
+
+
 # --- near-duplicate texts
 
 def sets_of(texts, size):
