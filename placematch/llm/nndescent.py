@@ -158,9 +158,11 @@ def exact(nodes: DataFrame, threshold: float, keep: Scratch) -> DataFrame:
 
 
 def audit(nodes: DataFrame, graph: DataFrame, threshold: float, count: int = AUDIT, salt: int = 0) -> tuple[int, int]:
-    """(links that a comparison of `count` nodes with all rows of their labels finds, those of them in the graph)."""
-    some = nodes.join(graph.where(F.col("sim") >= threshold - 0.08).select(F.col("u").alias("node")).distinct(), "node", "left_semi")
-    picked = some.orderBy(F.xxhash64("node", F.lit(salt))).limit(count).collect()
+    """(links that a comparison of `count` nodes with all rows of their labels finds, those of them in the graph).
+    Half of the nodes are drawn from all, half from those with a near neighbour in the graph."""
+    near = nodes.join(graph.where(F.col("sim") >= threshold - 0.08).select(F.col("u").alias("node")).distinct(), "node", "left_semi")
+    halves = [rows.orderBy(F.xxhash64("node", F.lit(salt))).limit(n).collect() for rows, n in ((nodes, count - count // 2), (near, count // 2))]
+    picked = {r["node"]: r for rows in halves for r in rows}.values()
     held = nodes.sparkSession.sparkContext.broadcast([(r["node"], r["label"], np.frombuffer(r["raw"], np.float64)) for r in picked])
 
     def run(batches):

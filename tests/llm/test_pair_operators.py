@@ -129,6 +129,12 @@ def test_links_between_saturated_groups(spark):
     assert (want == 119).all() and got == {i: (119, 0) for i in range(120)}
 
 
+def test_audit_sees_nodes_without_edges(spark):
+    raw = np.array([1.0, 0.0]).tobytes(), np.array([1.0, 0.01]).tobytes()
+    nodes = spark.createDataFrame([(i, 0, 2, bytearray(x), 1) for i, x in enumerate(raw)], "node long, label long, size int, raw binary, copies long")
+    assert nndescent.audit(nodes, spark.createDataFrame([], nndescent.EDGE), 0.93) == (2, 0)
+
+
 # --- near-duplicate texts
 
 def sets_of(texts, size):
