@@ -284,3 +284,28 @@ def test_passages_of_odd_rows(spark, odd_docs, no_docs):
     assert passages.find(no_docs).isEmpty() and passages.remove(no_docs).isEmpty()
     assert passages.remove(odd_docs).columns == odd_docs.columns
     assert passages.cut("a b  c d", [(1, 2), (1, 3)]) == "a d"
+
+
+def planted_links(spark, label="a"):
+    """Groups of near copies, larger than a list, spread over rows whose starts see only a few others."""
+    r = np.random.default_rng(17)
+    base = r.normal(size=(40, 24))
+    x = np.concatenate([base[i] + r.normal(size=(n, 24)) * 0.12 for i, n in enumerate([150, 60, *[4] * 38])])
+    u = x / np.linalg.norm(x, axis=1, keepdims=True)
+    links = (u @ u.T >= 0.93) & ~np.eye(len(x), dtype=bool)
+    return links, spark.createDataFrame([(i, [float(v) for v in x[i]], label) for i in range(len(x))], "vec_id long, embedding array<double>, label string")
+
+
+def test_the_descent_finds_what_starts_miss(spark):
+    links, df = planted_links(spark)
+    want = {i: (int(n), c) for i, (n, c) in enumerate(zip(links.sum(1), groups_of(len(links), zip(*np.nonzero(links)))))}
+    few = dict(tables=1, run=3, attempts=1, least=0.0)
+    got = lambda **k: {w["vec_id"]: (w["n_links"], w["component_id"]) for w in nndescent.link(df, **few | k).collect()}
+    none, some = got(rounds=0), got(rounds=10)
+    right = lambda x: sum(x[i] == w for i, w in want.items())
+    assert right(none) < 0.5 * len(want) and right(some) > 0.9 * len(want)
+    with pytest.raises(ValueError, match="audit"):
+        nndescent.link(df, rounds=0, tables=1, run=3, attempts=1)
+    log = []
+    assert {w["vec_id"]: (w["n_links"], w["component_id"]) for w in nndescent.link(df, log=log).collect()} == want
+    assert log[-1][0] == log[-1][1] > 0
