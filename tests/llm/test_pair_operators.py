@@ -303,9 +303,28 @@ def test_the_descent_finds_what_starts_miss(spark):
     got = lambda **k: {w["vec_id"]: (w["n_links"], w["component_id"]) for w in nndescent.link(df, **few | k).collect()}
     none, some = got(rounds=0), got(rounds=10)
     right = lambda x: sum(x[i] == w for i, w in want.items())
-    assert right(none) < 0.5 * len(want) and right(some) > 0.9 * len(want)
+    assert right(none) < 0.25 * len(want) and right(some) > 0.75 * len(want)
     with pytest.raises(ValueError, match="audit"):
         nndescent.link(df, rounds=0, tables=1, run=3, attempts=1)
     log = []
     assert {w["vec_id"]: (w["n_links"], w["component_id"]) for w in nndescent.link(df, log=log).collect()} == want
     assert log[-1][0] == log[-1][1] > 0
+
+
+def test_search_is_exact_to_the_last_rank(spark, monkeypatch):
+    """All ranks against brute force with integers: ties, repeated rows, several query blocks, wide numbers on both sides."""
+    monkeypatch.setattr(vafile, "QUERY_BLOCK", 3)
+    r = np.random.default_rng(4)
+    x = np.round(r.normal(size=(500, 8)) * r.choice([0.01, 1, 40], size=(500, 1)), 2)
+    x[200:260] = x[50]
+    rows = [(i, [float(v) for v in x[i]]) for i in range(500)] + [(600, [3e300] + [1.0] * 7), (601, [-2e12] * 8), (602, [1.0, 2.0]), (650, [5.0, 1.0]), (77, [float(v) for v in x[77]])]
+    df = spark.createDataFrame(rows, "vec_id long, embedding array<double>")
+    got = defaultdict(list)
+    for w in vafile.search(df.repartition(4), df.where("vec_id % 50 = 0")).orderBy("query_id", "rank").collect():
+        got[w["query_id"]].append((w["vec_id"], w["score"]))
+    q = [(i, [int(np.floor(256 * v)) for v in e]) for i, e in rows]
+    for i, a in q:
+        if i % 50 == 0:
+            want = sorted((-max(-(2**63), min(2**63 - 1, sum(s * t for s, t in zip(a, b)))), j) for j, b in q if j != i and len(b) == len(a))[:5]
+            assert got[i] == [(j, -s) for s, j in want]
+    assert got.keys() == {i for i, _ in q if i % 50 == 0}

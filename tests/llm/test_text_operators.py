@@ -208,3 +208,62 @@ def test_drawn_segments_span_the_text():
     for n in (0, 1, 59, 60, 61, 119, 179, 1000):
         got = langid.drawn(list(range(n)), 60)
         assert len(got) == len(set(got)) == min(n, 60) and (n == 0 or (got[0], got[-1]) == (0, n - 1))
+
+
+def learnt_plainly(all_texts, rounds=3, confident=0.8, support=5):
+    """The pattern-instance graph in dictionaries."""
+    graph, role, reach = defaultdict(set), {}, defaultdict(bool)
+    for t in all_texts:
+        for patterns, token, r, _, _ in pii.entities(t):
+            for p in patterns:
+                graph[p].add(token)
+                reach[p] |= r in (0, 1)
+    graph = {p: ts for p, ts in graph.items() if reach[p]}
+    for t in all_texts:
+        for patterns, token, r, _, _ in pii.entities(t):
+            if any(p in graph for p in patterns):
+                role[token] = max(role.get(token, -1), r)
+    c = {t: float(r > 0) for t, r in role.items()}
+    for i in range(rounds):
+        scored = {p: (np.mean([c[t] for t in ts]), sum(c[t] >= confident for t in ts)) for p, ts in graph.items()}
+        if i + 1 < rounds:
+            wrong = defaultdict(lambda: 1.0)
+            for p, (mean, n) in scored.items():
+                if n >= support:
+                    for t in graph[p]:
+                        wrong[t] *= max(1 - mean, 1e-9)
+            c = {t: 1 - wrong[t] if r == 0 else c[t] for t, r in role.items()}
+    return {p: x for p, x in scored.items() if x[0] >= confident and x[1] >= support}
+
+
+def test_found_identifiers_are_those_of_a_plain_graph_and_right(spark):
+    all_texts = texts(spark)
+    want = learnt_plainly(all_texts.values())
+    docs = spark.read.parquet(f"{SMALL}/documents.parquet")
+    patterns = pii.learn(docs)
+    got = {r["pattern"]: (r["confidence"], r["support"]) for r in patterns.collect()}
+    assert got.keys() == want.keys() and all(got[p] == pytest.approx(want[p]) for p in got)
+    found, right = 0, 0
+    for r in pii.report(docs, patterns).collect():
+        t = all_texts[r["doc_id"]]
+        own = [tuple(map(int, x.split(":")[1:])) for x in r["spans"].split(",") if x.startswith("id:")]
+        assert own == [(s, e) for near, _, role, s, e in pii.entities(t) if role in (0, 1) and any(p in want for p in near)]
+        found += len(own)
+        right += sum(re.search(r"(token = \"|password=)$", t[:s]) is not None for s, e in own)
+    assert found > 0 and right == found
+
+
+def test_wildcards_reach_other_words(spark):
+    keys = ["".join(f"{(i * 7919 + j * 104729) % 997:03x}" for j in range(14)) for i in range(8)]
+    rows = [(i, f'set the word {i}\nsecret = "{k}" done') for i, k in enumerate(keys)] + [(50, "login passcode=ab12cd34ef done"), (51, "the code ab12cd34ef done"), (52, "ab12cd34ef"), (53, "x" * 500 + "=ab12cd34ef")]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    got = {r["doc_id"]: r["spans"] for r in pii.report(docs, pii.learn(docs)).collect()}
+    assert all(got[i].startswith("id:") for i in range(8)) and got[50] == "id:15:25" and got[51] == got[52] == "" and got[53] == "id:501:511"
+
+
+def test_redaction_with_clashing_names(spark):
+    docs = spark.createDataFrame([(1, "mail a@b.org now", 16)] * 2 + [(None, None, None)], "doc_id long, text string, n_chars long").selectExpr("*", "'f' as found", "'b' as base", "1 as `a.b`", "2 as text_key", "3 as c0", "array(1) as spans_", "true as gone_")
+    out = pii.redact(docs, pii.learn(docs))
+    assert out.columns == docs.columns
+    assert sorted(map(str, map(tuple, out.collect()))) == sorted(str((r[0], r[1] and "mail [EMAIL] now", *r[2:])) for r in docs.collect())
+    assert pii.spans(docs, None, extra=("doc_id", "a.b", "found")).columns == ["doc_id", "a.b", "found", "text", "base", "found"]
