@@ -7,7 +7,9 @@ run once while a bounded memo holds it, so whole texts of any length are read at
 SPAN bytes are run in stretches of SPAN bytes.
 
 Fitting reads at most SAMPLE documents (smallest hashes of their ids) with a language; every text is predicted. Null
-texts and texts without a letter are `und` with score 0. Without training rows all texts are `und`.
+texts and texts without a letter are `und` with score 0. Without training rows all texts are `und`. Rows that repeat an
+id are learnt from once (the first in order). Equal texts have equal predictions; of languages that tie the first by name
+is predicted. An empty table gives no rows; extra columns are not read.
 """
 
 from __future__ import annotations
@@ -179,12 +181,12 @@ def drawn(ws: list, count: int) -> list:
 def fit(docs: DataFrame, sample: int = SAMPLE, per_text: int = 60, train=None, **options) -> Network | None:
     """A network from (text, lang) of rows with both; per_text: segments drawn, at even steps, from each sampled text."""
     rows = docs.where(F.col("lang").isNotNull() & F.col("text").isNotNull() & (~held_out() if train is None else train))
-    ids = rows.select("doc_id", "lang").orderBy(F.xxhash64("doc_id"), "doc_id").limit(sample)
-    chosen = rows.select("doc_id", "text", "lang").join(F.broadcast(ids.select("doc_id").distinct()), "doc_id", "left_semi")
+    ids = rows.select("doc_id").distinct().orderBy(F.xxhash64("doc_id"), "doc_id").limit(sample)
+    chosen = rows.select("doc_id", "text", "lang").join(F.broadcast(ids), "doc_id", "left_semi")
 
     def make():
         def work(b):
-            out = {"lang": b["lang"], "words": []}
+            out = {"doc_id": b["doc_id"], "lang": b["lang"], "words": []}
             for t in b["text"]:
                 ws = segments(t)
                 out["words"].append(drawn(ws, per_text))
@@ -192,7 +194,8 @@ def fit(docs: DataFrame, sample: int = SAMPLE, per_text: int = 60, train=None, *
 
         return work
 
-    got = text_pass(chosen, ["lang", "text"], "lang string, words array<binary>", make).limit(sample).collect()
+    got = text_pass(chosen, ["doc_id", "lang", "text"], "doc_id long, lang string, words array<binary>", make)
+    got = got.groupBy("doc_id").agg(F.min(F.struct("lang", "words")).alias("x")).select("x.*").collect()  # at most `sample` rows
     pairs = sorted((r["lang"], bytes(w)) for r in got for w in r["words"])
     if not pairs:
         return None

@@ -189,4 +189,4 @@ def keep_one(docs: DataFrame, **options) -> DataFrame:
     """The rows of docs whose id is the smallest of its component, and those without an id. Rows that repeat an id
     stay with it."""
     kept = link(docs, **options).where("kept").select("doc_id").distinct()
-    return docs.where("doc_id is not null").join(kept, "doc_id", "left_semi").select(*docs.columns).unionByName(docs.where("doc_id is null"))
+    return docs.where("doc_id is not null").join(kept, "doc_id", "left_semi").select(*[F.col(f"`{c}`") for c in docs.columns]).union(docs.where("doc_id is null"))

@@ -6,8 +6,10 @@ from normal equations summed over partitions. Two folds score each other, and a
 scores turns ridge values into probabilities.
 
 Fitting reads at most SAMPLE labelled rows, those with the smallest hash of the id (a documented bound); scoring covers
-all rows. Null texts count as empty; empty texts are scored like others (all statistics 0). Ids or labels that are null
-are not learnt from; repeated label rows count as their smallest label. Without labelled rows the score is 0.5.
+all rows. The kernel's width comes from WIDTH_ROWS of those rows. Null texts count as empty; empty texts are scored like
+others (all statistics 0). Ids or labels that are null are not learnt from; repeated label rows count as their smallest
+label, rows that repeat an id as one (the smallest statistics). Without labelled rows the score is 0.5. Equal texts have
+equal scores; an empty table gives no rows; extra columns are not read, or stay as they are.
 """
 
 from __future__ import annotations
@@ -21,6 +23,7 @@ from pyspark.sql import functions as F
 from placematch.llm.common import Scratch, held_out, text_pass
 
 SAMPLE = 20_000
+WIDTH_ROWS = 400
 FEATURES = 256
 _KIND = np.full(256, 5, np.int64)  # classes of bytes: lower, upper, digit, white space, other bytes above 127, marks
 _KIND[97:123], _KIND[65:91], _KIND[48:58], _KIND[128:] = 0, 1, 2, 4
@@ -111,15 +114,16 @@ def fit(docs: DataFrame, labels: DataFrame, label: str = "quality", sample: int
     rows = docs.select("doc_id", "text").join(F.broadcast(chosen), "doc_id")  # at most `sample` rows of 12 bytes
 
     def make():
-        return lambda b: {"fold": [(int(d) * 2654435761 >> 7) % 2 for d in b["doc_id"]], "y": b["y"], "stats": [statistics(t) for t in b["text"]]}
+        return lambda b: {"doc_id": b["doc_id"], "fold": [(int(d) * 2654435761 >> 7) % 2 for d in b["doc_id"]], "y": b["y"], "stats": [statistics(t) for t in b["text"]]}
 
-    stats = keep.keep(text_pass(rows, ["doc_id", "y", "text"], "fold int, y int, stats array<double>", make)).repartition(8)
+    stats = text_pass(rows, ["doc_id", "y", "text"], "doc_id long, fold int, y int, stats array<double>", make)
+    stats = keep.keep(stats.groupBy("doc_id").agg(F.min(F.struct("stats", "fold", "y")).alias("x")).select("x.fold", "x.y", "x.stats")).repartition(8)
     moments = stats.select(F.posexplode("stats")).groupBy("pos").agg(F.avg("col").alias("m"), F.coalesce(F.stddev_pop("col"), F.lit(0.0)).alias("s"), F.count("*").alias("n")).orderBy("pos").collect()
     if not moments:
         return Model(np.zeros(N_STATS), np.ones(N_STATS), np.zeros((N_STATS, 1)), np.zeros(1), np.zeros(2), np.zeros(0), np.zeros(0))
     mean, scale = np.array([r["m"] for r in moments]), np.array([r["s"] if r["s"] > 1e-9 else 1.0 for r in moments])
     rng = np.random.default_rng(seed)
-    some = np.array([r["stats"] for r in stats.orderBy(F.xxhash64("stats")).limit(400).collect()])
+    some = np.array([r["stats"] for r in stats.orderBy(F.xxhash64("stats")).limit(WIDTH_ROWS).collect()])
     z = np.clip((some - mean) / scale, -8, 8)
     apart = np.sqrt(((z[:, None] - z[None]) ** 2).sum(-1))
     width = max(float(np.median(apart)) * 0.7, 0.5)
