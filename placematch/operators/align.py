@@ -6,8 +6,9 @@ count once and, without edits, same-order names score as the closed form over se
 as a free recursion does, and may exceed 1. edit_weight='core' multiplies an edit by the mean core probability of each
 side. symmetric=True lets an edit apply in either direction.
 
-engine='arrow' runs the table in Arrow batches, for all edits. engine='native' is a fold of column expressions, for
-edits of one word for one.
+engine='native' is a fold of column expressions inside Spark's own execution, for typos, joined words and initials in
+either direction. engine='arrow' runs the table in Arrow batches, for any edit, as short forms from a dictionary are.
+engine='auto' takes the native one where it applies.
 """
 
 from __future__ import annotations
@@ -17,7 +18,7 @@ from math import prod
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from placematch.operators.edits import Typo
+from placematch.operators.edits import Abbreviation, Concat, Typo
 from placematch.operators.similarity import with_profiles
 
 
@@ -76,35 +77,60 @@ def trace(left, right, edits=(), order: str = "canonical") -> list[tuple[float,
     return sorted(out, reverse=True)
 
 
-def native_column(left: Column, right: Column, typo: Typo | None = None, order: str = "canonical") -> Column:
-    """The same table as nested folds: over left words, a row of (free, ins) cells over right words."""
+def native(edits) -> bool:
+    return all(isinstance(e, (Typo, Concat)) or (isinstance(e, Abbreviation) and not e.short) for e in edits)
+
+
+def native_column(left: Column, right: Column, edits=(), order: str = "canonical", edit_weight: str = "plain", symmetric: bool = True) -> Column:
+    """The same table as nested folds: over left words, all rows so far; over right words, a row of (free, ins) cells. An
+    edit of p words for q looks p rows and q cells back, which is null, and weighs nothing, before the table's begin."""
     cell = lambda free, ins: F.struct(free.cast("double").alias("free"), ins.cast("double").alias("ins"))
     zero = F.lit(0.0)
+    word = lambda side, at, back: F.get(side, at - back)["word"]  # noqa: E731  the word `back` steps before position `at`, which counts from 1
+    run = lambda side, at, n: F.concat(*[word(side, at, k) for k in range(n, 0, -1)])
+    first = lambda side, at, n: F.concat(*[F.substring(word(side, at, k), 1, 1) for k in range(n, 0, -1)])
+
+    def fits(e, n: int, many: Column, i: Column, one: Column, j: Column) -> Column:
+        """Whether edit e turns the n words of `many` that end at i into the word of `one` at j."""
+        y = word(one, j, 1)
+        if isinstance(e, Typo):
+            x = word(many, i, 1)
+            return (F.levenshtein(x, y, e.max_dist) >= 0) & (x != y) & (F.least(F.length(x), F.length(y)) > e.longer_than)
+        return (run(many, i, n) if isinstance(e, Concat) else first(many, i, n)) == y
+
+    def mean(side: Column, at: Column, n: int) -> Column:
+        return sum((F.get(side, at - k)["c"] for k in range(1, n + 1)), zero) / n
+
+    shapes = [(e, p, q) for e in edits for p, q in {*e.shapes, *([(q, p) for p, q in e.shapes] if symmetric else [])}]
 
-    def row(before: Column | None, x: Column | None) -> Column:
-        """The next row, given the row before and the left word; the first row where both are None."""
-        head = cell(F.lit(1.0), zero) if before is None else cell((1 - x["c"]) * (before[0]["free"] + (before[0]["ins"] if order == "any" else zero)), zero)
+    def row(rows: Column | None, x: Column | None) -> Column:
+        """The next row, given the rows before and the left word; the first row where both are None."""
+        i = None if rows is None else F.size(rows)
+        before = None if rows is None else F.element_at(rows, -1)
+        head = cell(F.lit(1.0), zero) if rows is None else cell((1 - x["c"]) * (before[0]["free"] + (before[0]["ins"] if order == "any" else zero)), zero)
 
         def add(acc, y):
-            at = F.size(acc)
+            j = F.size(acc)
             last = F.element_at(acc, -1)
             free = zero
-            if before is not None:
-                up, corner = F.get(before, at), F.get(before, at - 1)
-                both = corner["free"] + corner["ins"]
-                free = (1 - x["c"]) * (up["free"] + (up["ins"] if order == "any" else zero)) + F.when(x["word"] == y["word"], x["c"] * y["c"] * both).otherwise(0.0)
-                if typo:
-                    near = (F.levenshtein(x["word"], y["word"], typo.max_dist) >= 0) & (x["word"] != y["word"]) & (F.least(F.length(x["word"]), F.length(y["word"])) > typo.longer_than)
-                    free = free + F.when(near, typo.pi * both).otherwise(0.0)
+            if rows is not None:
+                up, corner = F.get(before, j), F.get(before, j - 1)
+                free = (1 - x["c"]) * (up["free"] + (up["ins"] if order == "any" else zero)) + F.when(x["word"] == y["word"], x["c"] * y["c"] * (corner["free"] + corner["ins"])).otherwise(0.0)
+                for e, p, q in shapes:
+                    from_ = F.get(F.get(rows, i - p), j - q)
+                    ok = fits(e, p, left, i, right, j) if q == 1 else fits(e, q, right, j, left, i)
+                    weight = e.pi * (mean(left, i, p) * mean(right, j, q) if edit_weight == "core" else 1)
+                    free = free + F.when(ok, weight * F.coalesce(from_["free"] + from_["ins"], zero)).otherwise(0.0)
             return F.concat(acc, F.array(cell(free, (1 - y["c"]) * (last["free"] + last["ins"]))))
 
         return F.aggregate(right, F.array(head), add)
 
-    last = F.element_at(F.aggregate(left, row(None, None), lambda acc, x: row(acc, x)), -1)
+    table = F.aggregate(left, F.array(row(None, None)), lambda rows, x: F.concat(rows, F.array(row(rows, x))))
+    last = F.element_at(F.element_at(table, -1), -1)
     return last["free"] + last["ins"]
 
 
-def similarity(pairs: DataFrame, profiles: DataFrame, edits=(), order: str = "canonical", edit_weight: str = "plain", symmetric: bool = True, engine: str = "arrow") -> DataFrame:
+def similarity(pairs: DataFrame, profiles: DataFrame, edits=(), order: str = "canonical", edit_weight: str = "plain", symmetric: bool = True, engine: str = "auto") -> DataFrame:
     """pairs with score. profiles hold the words in order, repeats kept."""
     rows = with_profiles(pairs, profiles)
     return score_rows(rows, edits, order, edit_weight, symmetric, engine)
@@ -112,10 +138,10 @@ def similarity(pairs: DataFrame, profiles: DataFrame, edits=(), order: str = "ca
 
 def score_rows(rows: DataFrame, edits=(), order: str = "canonical", edit_weight: str = "plain", symmetric: bool = True, engine: str = "arrow") -> DataFrame:
     """rows with left and right; adds score and drops both."""
-    if engine == "native":
-        if any(not isinstance(e, Typo) for e in edits) or edit_weight != "plain":
-            raise ValueError("the native engine has plain one-word edits only")
-        return rows.withColumn("score", native_column(F.col("left"), F.col("right"), *edits[:1], order=order)).drop("left", "right")
+    if engine == "native" and not native(edits):
+        raise ValueError("the native engine has typos, joined words and initials only")
+    if engine == "native" or (engine == "auto" and native(edits)):
+        return rows.withColumn("score", native_column(F.col("left"), F.col("right"), edits, order, edit_weight, symmetric)).drop("left", "right")
     edits = list(edits)
 
     @F.pandas_udf("double")

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import re
 import tempfile
 import uuid
 
@@ -12,8 +13,11 @@ _TEMPORARY: dict[str, str] = {}
 
 
 def shared_folder(spark: SparkSession) -> str:
-    """The session's spark.checkpoint.dir; a temporary folder where it is unset (tests)."""
+    """The session's spark.checkpoint.dir; a temporary folder where it is unset and the session runs in one process, as in
+    tests. On a cluster without the setting this raises: each machine would see a folder of its own."""
     there = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir")
+    if not there and not re.fullmatch(r"local(\[[^\]]*\])?", spark.sparkContext.master):
+        raise ValueError("set spark.checkpoint.dir to a folder that the driver and all executors share")
     if not there:
         there = _TEMPORARY.setdefault(spark.sparkContext.applicationId, "") or tempfile.mkdtemp(prefix="placematch-")
         _TEMPORARY[spark.sparkContext.applicationId] = there
