@@ -5,7 +5,7 @@ of an open sequence, the one whose demand vector has the largest dot product wit
 dimension as a share of its limit. When none fits and cutting is allowed, the longest example is cut to fill the
 sequence to its last token. Whole sequences are cut off long examples first, where their text is read.
 
-Examples are dealt to packing tasks by a hash of their content and id and packed in blocks of bounded size; what is
+Examples are dealt to packing tasks by a hash of a number that each row has and packed in blocks of bounded size; what is
 open at the end of a block goes on into the next, so a task leaves one part-filled sequence at most besides those that
 hit the segment or loss limit. Null and empty texts have the end token only. Repeated rows are each packed.
 """
@@ -171,7 +171,8 @@ def clear_library() -> None:
 
 
 class Packer:
-    """Packs items (tokens, loss-bearing tokens; a segment each) into sequences within three limits."""
+    """Packs items (tokens, loss-bearing tokens; a segment each) into sequences within three limits. An item's loss-bearing
+    tokens are its last ones, so a piece cut off its front bears loss only beyond what comes before them."""
 
     def __init__(self, tokens: int, segments: int, loss: int, cut: bool = True):
         self.limits, self.cut = np.array([tokens, segments, loss], float), cut
@@ -202,16 +203,16 @@ class Packer:
                 break
             elif self.cut and left[0] >= 1 and left[1] >= 1 and left[2] >= 1:
                 i = int(np.argmax(alive))  # the longest at first
-                share = loss[i] / size[i]
-                take = int(min(left[0], size[i] - 1, left[2] // share if share else left[0]))
+                lead = size[i] - loss[i]
+                take = int(min(left[0], size[i] - 1, left[2] + lead))
                 if take < 1:
                     left = None
                     continue
-                bearing = min(left[2], np.ceil(take * share))
+                bearing = max(0.0, take - lead)
                 out.append((int(order[i]), int(start[i]), take, fresh))
                 start[i] += take
                 size[i] -= take
-                loss[i] = max(0.0, loss[i] - bearing)
+                loss[i] -= bearing
                 left = left - (take, 1, bearing)
                 if left[0] < 1 or left[2] < 1:
                     left = None
@@ -225,46 +226,51 @@ class Packer:
         return out
 
 
-PIECES = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long, sequence_id long, offset long, ids binary"
+PIECES = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long, sequence_id long, offset long, ids binary, loss long"
 
 
 def pack_documents(df: DataFrame, path: str, tokens: int = 4096, segments: int = SEGMENTS, loss: int | None = None, end_id: int = 2, ids: bool = True) -> DataFrame:
-    """Pieces of all documents, each in one sequence at one offset; ids are little-endian unsigned 32-bit (null if ids=False).
+    """Pieces of all documents, each in one sequence at one offset; ids are little-endian unsigned 32-bit (null if ids=False);
+    loss is how many of a piece's tokens bear loss.
 
-    Every token of a document bears loss here. Whole sequences cut from long documents never leave their task; only the
+    A document's first line is its prompt and bears no loss, if another follows; all other tokens do, the end token
+    included. Whole sequences cut from long documents never leave their task; only the
     rest is shuffled, as 16-bit ids where the vocabulary allows."""
     loss = loss or tokens
     room = min(tokens, loss)
 
     def make():
-        encode, part, n = library_ids(path), TaskContext.get().partitionId(), 0
+        encode, part, n, row = library_ids(path), TaskContext.get().partitionId(), 0, TaskContext.get().partitionId() << 32
 
         def work(b):
-            nonlocal n
-            out = {f: [] for f in ("doc_id", "start", "length", "ids_crc32", "doc_tokens", "sequence_id", "offset", "ids")}
-            for doc, own in zip(b["doc_id"], encode(b["text"]), strict=True):
+            nonlocal n, row
+            out = {f: [] for f in ("doc_id", "start", "length", "ids_crc32", "doc_tokens", "sequence_id", "offset", "ids", "loss", "row")}
+            first = encode([t[: t.index("\n")] if t and "\n" in t else None for t in b["text"]])
+            for doc, own, lead in zip(b["doc_id"], encode(b["text"]), map(len, first), strict=True):
                 own = np.append(own, np.uint32(end_id)).astype("<u4")
                 total = len(own)
+                row += 1
                 whole = total // room * room
                 for at in [*range(0, whole, room)]:
                     raw = own[at : at + room].tobytes()
-                    for k, v in zip(out, (doc, at, room, zlib.crc32(raw), total, (((part << 32) + n) << 1) + 1, 0, raw if ids else None), strict=True):
+                    for k, v in zip(out, (doc, at, room, zlib.crc32(raw), total, (((part << 32) + n) << 1) + 1, 0, raw if ids else None, max(0, at + room - max(at, lead)), row), strict=True):
                         out[k].append(v)
                     n += 1
                 if whole < total:
                     rest = own[whole:]
                     raw = (rest.astype("<u2") if rest.max() < 65536 else rest).tobytes()
-                    for k, v in zip(out, (doc, whole, total - whole, None, total, None, None, raw), strict=True):
+                    for k, v in zip(out, (doc, whole, total - whole, None, total, None, None, raw, total - max(whole, lead), row), strict=True):
                         out[k].append(v)
             return out
 
         return work
 
-    cut = text_pass(df, ["doc_id", "text"], PIECES, make, rows=1024, memo=("library", clear_library))
+    cut = text_pass(df, ["doc_id", "text"], PIECES + ", row long", make, rows=1024, memo=("library", clear_library))
     keep = _scratch(df)
     cut = keep.keep(cut)
-    full = cut.where("sequence_id is not null")
-    rest = cut.where("sequence_id is null").repartition(max(1, int(df.sparkSession.conf.get("spark.sql.shuffle.partitions"))), F.xxhash64("doc_id", "ids")).sortWithinPartitions("doc_id", "start")
+    full = cut.where("sequence_id is not null").drop("row")
+    # By a number of its own, so that copies of a row are dealt to many tasks.
+    rest = cut.where("sequence_id is null").repartition(max(1, int(df.sparkSession.conf.get("spark.sql.shuffle.partitions"))), "row").sortWithinPartitions("doc_id", "row")
 
     def run(batches):
         packer, part, seq, held = Packer(tokens, segments, loss), TaskContext.get().partitionId(), -1, []
@@ -272,20 +278,20 @@ def pack_documents(df: DataFrame, path: str, tokens: int = 4096, segments: int =
 
         def emit(rows, close):
             nonlocal seq, offset
-            out = [[] for _ in range(8)]
-            lengths = np.array([r["length"] for r in rows], np.int64)
-            for item, start, length, fresh in packer.pack(lengths, lengths, close):
+            out = [[] for _ in range(9)]
+            lengths, bearing = (np.array([r[c] for r in rows], np.int64) for c in ("length", "loss"))
+            for item, start, length, fresh in packer.pack(lengths, bearing, close):
                 if fresh:
                     seq, offset = seq + 1, 0
                 r = rows[item]
                 wide = len(r["ids"]) // r["length"]
                 raw = np.frombuffer(r["ids"], f"<u{wide}")[start : start + length].astype("<u4").tobytes()
-                for o, v in zip(out, (r["doc_id"], r["start"] + start, length, zlib.crc32(raw), r["doc_tokens"], ((part << 32) + seq) << 1, offset, raw if ids else None), strict=True):
+                for o, v in zip(out, (r["doc_id"], r["start"] + start, length, zlib.crc32(raw), r["doc_tokens"], ((part << 32) + seq) << 1, offset, raw if ids else None, max(0, start + length - max(start, r["length"] - r["loss"]))), strict=True):
                     o.append(v)
                 offset += length
             return pa.RecordBatch.from_arrays([pa.array(o, f.type) for o, f in zip(out, batch_schema, strict=True)], schema=batch_schema)
 
-        batch_schema = pa.schema([(n, pa.int64()) for n in ("doc_id", "start", "length", "ids_crc32", "doc_tokens", "sequence_id", "offset")] + [("ids", pa.binary())])
+        batch_schema = pa.schema([(n, pa.int64()) for n in ("doc_id", "start", "length", "ids_crc32", "doc_tokens", "sequence_id", "offset")] + [("ids", pa.binary()), ("loss", pa.int64())])
         for batch in batches:
             for at in range(0, batch.num_rows, BLOCK):
                 held += batch.slice(at, BLOCK).to_pylist()

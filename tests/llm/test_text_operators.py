@@ -267,3 +267,18 @@ def test_redaction_with_clashing_names(spark):
     assert out.columns == docs.columns
     assert sorted(map(str, map(tuple, out.collect()))) == sorted(str((r[0], r[1] and "mail [EMAIL] now", *r[2:])) for r in docs.collect())
     assert pii.spans(docs, None, extra=("doc_id", "a.b", "found")).columns == ["doc_id", "a.b", "found", "text", "base", "found"]
+
+
+def test_loss_limit_binds_apart_from_tokens(spark, library):
+    """Prompts bear no loss: with a lower limit on loss, sequences keep both limits and pieces still cover each document."""
+    docs = [(i, ("prompt words here " * (i % 7)).strip() + ("\n" if i % 3 else " ") + " ".join(f"w{j}" for j in range(i * 3 % 90))) for i in range(300)]
+    rows = packing.pack_documents(spark.createDataFrame(docs, "doc_id long, text string"), vocabulary(), tokens=256, loss=160).collect()
+    lead = {i: len(library.encode(t.split("\n")[0], add_special_tokens=False).ids) if "\n" in t else 0 for i, t in docs}
+    by = defaultdict(list)
+    for r in rows:
+        assert r["loss"] == max(0, r["start"] + r["length"] - max(r["start"], lead[r["doc_id"]]))
+        by[r["sequence_id"]].append(r)
+    assert all(sum(r["length"] for r in rs) <= 256 and sum(r["loss"] for r in rs) <= 160 for rs in by.values())
+    assert any(sum(r["length"] for r in rs) > 160 for rs in by.values())
+    want = {i: len(library.encode(t, add_special_tokens=False).ids) + 1 for i, t in docs}
+    assert {i: sum(r["length"] for r in rows if r["doc_id"] == i) for i in want} == want
