@@ -1,15 +1,16 @@
 """Language identification: a bidirectional gated recurrent network over bytes, trained in numpy through time.
 
-A text is lower-cased and cut into segments at white space, ASCII marks and digits. The network reads the bytes of a
-segment in both directions from a zero state and labels every position with a distribution over languages; a document's
-distribution is the mean over all its positions. As a position depends on its segment only, each distinct segment is
-run once while a bounded memo holds it, so whole texts of any length are read at a low cost. Segments longer than
-SPAN bytes are run in stretches of SPAN bytes.
-
-Fitting reads at most SAMPLE documents (smallest hashes of their ids) with a language; every text is predicted. Null
-texts and texts without a letter are `und` with score 0. Without training rows all texts are `und`. Rows that repeat an
-id are learnt from once (the first in order). Equal texts have equal predictions; of languages that tie the first by name
-is predicted. An empty table gives no rows; extra columns are not read.
+A text is lower-cased, and each run of white space, ASCII marks and digits becomes one space. The network reads these
+bytes in both directions, its state carried across words, and labels every position with a distribution over languages;
+a document's distribution is the mean over all its positions. Long texts are read in pieces of CORE positions, each with
+EDGE bytes before and after it to bring the state up, so that whole texts of any length take bounded memory and pieces
+of many texts are run side by side.
+
+Fitting reads at most SAMPLE documents (smallest hashes of their ids) with a language, and of each at most `per_text`
+pieces of TRAIN bytes at even steps; every text is predicted whole. Null texts and texts without a letter are `und` with
+score 0. Without training rows all texts are `und`. Rows that repeat an id are learnt from once (the first in order).
+Equal texts have equal predictions up to rounding; of languages that tie the first by name is predicted. An empty table
+gives no rows; extra columns are not read.
 """
 
 from __future__ import annotations
@@ -23,14 +24,20 @@ from pyspark.sql import functions as F
 from placematch.llm.common import held_out, text_pass
 
 SAMPLE = 3_000
-SPAN = 48
-MEMO = 400_000
+CORE, EDGE = 448, 32
+TRAIN = 64
+AT_ONCE = 1024  # pieces that are run side by side
 _GAP = bytes(32 if not (97 <= b <= 122 or b >= 128) else b for b in range(256))
 
 
-def segments(text: str | None) -> list[bytes]:
-    words = (text or "").lower().encode().translate(_GAP).split()
-    return words if len(words) == 0 or max(map(len, words)) <= SPAN else [w[i : i + SPAN] for w in words for i in range(0, len(w), SPAN)]
+def stream(text: str | None) -> bytes:
+    """What the network reads of a text; nothing of a text without a letter."""
+    return b" ".join((text or "").lower().encode().translate(_GAP).split()) if text and any(map(str.isalpha, text)) else b""
+
+
+def pieces(raw: bytes) -> list[tuple[bytes, int, int]]:
+    """(bytes, first position that counts, positions that count): each position counts in one piece."""
+    return [(raw[max(0, at - EDGE) : at + CORE + EDGE], min(at, EDGE), min(CORE, len(raw) - at)) for at in range(0, len(raw), CORE)]
 
 
 def _sigmoid(x):
@@ -50,7 +57,7 @@ class Network:
     """Two directions of gated recurrent units over bytes and a softmax over languages at each position."""
 
     languages: list[str]
-    hidden: int = 16
+    hidden: int = 12
     seed: int = 3
     p: dict[str, np.ndarray] = field(default_factory=dict)
 
@@ -79,12 +86,45 @@ class Network:
             out[i] = h = after
         return out
 
+    def _add(self, x: np.ndarray, live: np.ndarray | None, d: str, out: np.ndarray) -> None:
+        """Adds what one direction says of each position to out; x and live are (time, row). No states are kept."""
+        k = self.hidden
+        e, u, v, o = self.p["e" + d] + self.p["c" + d], self.p["u" + d], self.p["v" + d], self.p["o"][:k] if d == "f" else self.p["o"][k:]
+        h = np.zeros((x.shape[1], k), np.float32)
+        for i in range(len(x)) if d == "f" else range(len(x) - 1, -1, -1):
+            a = e.take(x[i], 0)
+            gates = h @ u
+            gates += a[:, : 2 * k]
+            gates *= 0.5
+            np.tanh(gates, out=gates)  # the logistic function by the hyperbolic tangent
+            gates *= 0.5
+            gates += 0.5
+            new = (gates[:, k:] * h) @ v
+            new += a[:, 2 * k :]
+            np.tanh(new, out=new)
+            new -= h
+            new *= gates[:, :k]
+            if live is not None:
+                new *= live[i][:, None]
+            h = h + new
+            out[i] += h @ o
+
     def positions(self, x: np.ndarray, mask: np.ndarray) -> np.ndarray:
         """Probabilities (time, row, language)."""
-        both = np.concatenate([self.states(x, mask, "f"), self.states(x, mask, "b")], 2)
-        y = both @ self.p["o"] + self.p["q"]
-        y = np.exp(y - y.max(2, keepdims=True))
-        return y / y.sum(2, keepdims=True)
+        y = np.zeros((x.shape[1], x.shape[0], len(self.languages)), np.float32) + self.p["q"]
+        across, live = np.ascontiguousarray(x.T), None if mask.all() else np.ascontiguousarray(mask.T)
+        for d in "fb":
+            self._add(across, live, d, y)
+        y -= y.max(2, keepdims=True)
+        np.exp(y, out=y)
+        y /= y.sum(2, keepdims=True)
+        return y
+
+    def labels(self, text: str | None) -> tuple[bytes, np.ndarray]:
+        """(what is read of the text, the number of the most probable language at each of its positions)."""
+        raw = stream(text)
+        out = [self.positions(*padded([p]))[lead : lead + n, 0].argmax(1) for p, lead, n in pieces(raw)]
+        return raw, np.concatenate(out) if out else np.zeros(0, np.int64)
 
     def gradients(self, x: np.ndarray, mask: np.ndarray, label: np.ndarray) -> tuple[float, dict[str, np.ndarray]]:
         """Mean cross-entropy over positions, and its gradient by backpropagation through time."""
@@ -123,7 +163,7 @@ class Network:
                 carry = np.where(on, dh * (1 - z) + drh * r + dzr @ u.T, own)
         return loss, g
 
-    def train(self, words: list[bytes], label: np.ndarray, rounds: int = 500, batch: int = 256, rate: float = 0.02) -> list[float]:
+    def train(self, words: list[bytes], label: np.ndarray, rounds: int = 500, batch: int = 96, rate: float = 0.02) -> list[float]:
         rng, losses = np.random.default_rng(self.seed), []
         m, s = ({k: np.zeros_like(v) for k, v in self.p.items()} for _ in range(2))
         for step in range(1, rounds + 1):
@@ -138,48 +178,27 @@ class Network:
         return losses
 
 
-class Pooler:
-    """Sums of position probabilities of each distinct segment, and their mean over a document."""
-
-    def __init__(self, net: Network):
-        self.net, self.index, self.table, self.n = net, {}, np.zeros((1024, len(net.languages)), np.float32), 0
-
-    def learn(self, words: list[bytes]) -> None:
-        by_size: dict[int, list[bytes]] = {}
-        for w in words:
-            by_size.setdefault(len(w), []).append(w)
-        for size, group in by_size.items():
-            for at in range(0, len(group), 2048):
-                part = group[at : at + 2048]
-                x = np.frombuffer(b"".join(part), np.uint8).reshape(len(part), size)
-                sums = self.net.positions(x, np.ones(x.shape, bool)).sum(0)
-                while self.n + len(part) > len(self.table):
-                    self.table = np.vstack([self.table, np.zeros_like(self.table)])
-                self.table[self.n : self.n + len(part)] = sums
-                self.index.update(zip(part, range(self.n, self.n + len(part)), strict=True))
-                self.n += len(part)
-
-    def pooled(self, texts: list[str | None]) -> np.ndarray:
-        """Means over positions; zeros where there is no letter."""
-        cut = [segments(t) if t and any(map(str.isalpha, t)) else [] for t in texts]
-        if self.n > MEMO:
-            self.index, self.n = {}, 0
-        self.learn(list({w for ws in cut for w in ws if w not in self.index}))
-        out = np.zeros((len(texts), len(self.net.languages)))
-        for i, ws in enumerate(cut):
-            if ws:
-                total = self.table[np.fromiter(map(self.index.__getitem__, ws), np.int64, len(ws))].sum(0, dtype=np.float64)
-                out[i] = total / total.sum()
-        return out
+def pooled(net: Network, texts: list[str | None]) -> np.ndarray:
+    """Mean probabilities over all positions of each text; zeros where there is no letter."""
+    out, raw = np.zeros((len(texts), len(net.languages))), [stream(t) for t in texts]
+    todo = sorted(((i, *p) for i, r in enumerate(raw) for p in pieces(r)), key=lambda p: (len(p[1]), p[0]))
+    for at in range(0, len(todo), AT_ONCE):
+        which, parts, lead, n = zip(*todo[at : at + AT_ONCE], strict=True)
+        x, mask = padded(list(parts))
+        y, t, lead = net.positions(x, mask), np.arange(x.shape[1])[:, None], np.array(lead)
+        y *= ((t >= lead) & (t < lead + np.array(n)))[:, :, None]
+        np.add.at(out, np.array(which), y.sum(0, dtype=np.float64))
+    total = out.sum(1, keepdims=True)
+    return np.divide(out, total, out=out, where=total > 0)
 
 
 def drawn(ws: list, count: int) -> list:
-    """At most `count` of a text's segments, at even steps from its first to its last."""
+    """At most `count` of a text's pieces, at even steps from its first to its last."""
     return ws if len(ws) <= count else [ws[i] for i in np.linspace(0, len(ws) - 1, count).astype(int)]
 
 
-def fit(docs: DataFrame, sample: int = SAMPLE, per_text: int = 60, train=None, **options) -> Network | None:
-    """A network from (text, lang) of rows with both; per_text: segments drawn, at even steps, from each sampled text."""
+def fit(docs: DataFrame, sample: int = SAMPLE, per_text: int = 8, train=None, **options) -> Network | None:
+    """A network from (text, lang) of rows with both; per_text: pieces drawn, at even steps, from each sampled text."""
     rows = docs.where(F.col("lang").isNotNull() & F.col("text").isNotNull() & (~held_out() if train is None else train))
     ids = rows.select("doc_id").distinct().orderBy(F.xxhash64("doc_id"), "doc_id").limit(sample)
     chosen = rows.select("doc_id", "text", "lang").join(F.broadcast(ids), "doc_id", "left_semi")
@@ -188,8 +207,8 @@ def fit(docs: DataFrame, sample: int = SAMPLE, per_text: int = 60, train=None, *
         def work(b):
             out = {"doc_id": b["doc_id"], "lang": b["lang"], "words": []}
             for t in b["text"]:
-                ws = segments(t)
-                out["words"].append(drawn(ws, per_text))
+                raw = stream(t)
+                out["words"].append(drawn([raw[i : i + TRAIN] for i in range(0, len(raw), TRAIN)], per_text))
             return out
 
         return work
@@ -215,13 +234,23 @@ def fit(docs: DataFrame, sample: int = SAMPLE, per_text: int = 60, train=None, *
 def predict(docs: DataFrame, net: Network | None) -> DataFrame:
     """doc_id, held_out, lang_pred, score (the pooled probability of that language)."""
     def make():
-        pool = Pooler(net) if net else None
-
         def work(b):
-            p = pool.pooled(b["text"]) if pool else np.zeros((len(b["text"]), 1))
+            p = pooled(net, b["text"]) if net else np.zeros((len(b["text"]), 1))
             best, top = p.argmax(1), p.max(1) if len(p) else np.zeros(0)
             return {"doc_id": b["doc_id"], "lang_pred": [net.languages[i] if s > 0 else "und" for i, s in zip(best, top, strict=True)] if net else ["und"] * len(top), "score": top}
 
         return work
 
     return text_pass(docs, ["doc_id", "text"], "doc_id long, lang_pred string, score double", make).withColumn("held_out", held_out())
+
+
+def label_positions(docs: DataFrame, net: Network) -> DataFrame:
+    """doc_id, read (the bytes that the network reads), labels (the language's number, one byte for each of them)."""
+    def make():
+        def work(b):
+            got = [net.labels(t) for t in b["text"]]
+            return {"doc_id": b["doc_id"], "read": [r for r, _ in got], "labels": [x.astype(np.uint8).tobytes() for _, x in got]}
+
+        return work
+
+    return text_pass(docs, ["doc_id", "text"], "doc_id long, read binary, labels binary", make)

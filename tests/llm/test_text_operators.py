@@ -282,3 +282,27 @@ def test_loss_limit_binds_apart_from_tokens(spark, library):
     assert any(sum(r["length"] for r in rs) > 160 for rs in by.values())
     want = {i: len(library.encode(t, add_special_tokens=False).ids) + 1 for i, t in docs}
     assert {i: sum(r["length"] for r in rows if r["doc_id"] == i) for i in want} == want
+
+
+def test_every_position_of_long_texts_is_labelled_and_pooled(spark):
+    """Pooling in pieces side by side equals the mean over the positions of each text by itself, nearly that of one run
+    over the whole text, and a document of two languages is labelled part by part."""
+    docs = spark.read.parquet("/root/testdata/sf0.1/documents.parquet")
+    net = langid.fit(docs, sample=600, rounds=250)
+    by = defaultdict(list)
+    for t, a in docs.where("lang is not null and n_chars between 600 and 3000").select("text", "lang").limit(400).toLocalIterator():
+        by[a].append(t)
+    (one, x), (two, y) = [(a, " ".join(ts[:3])) for a, ts in sorted(by.items()) if len(ts) >= 3][:2]
+    some = [x + " " + y, x, "", None, "12 34", y * 2, "a"]
+    got = langid.pooled(net, some)
+    for t, p in zip(some, got):
+        raw = langid.stream(t)
+        if not raw:
+            assert p.sum() == 0
+            continue
+        whole = net.positions(*langid.padded([raw]))[:, 0].mean(0)
+        assert p.sum() == pytest.approx(1) and np.abs(p - whole).max() < 0.02
+    row = langid.label_positions(spark.createDataFrame([(1, some[0])], "doc_id long, text string"), net).first()
+    labels, half = np.frombuffer(row["labels"], np.uint8), len(langid.stream(x))
+    assert len(labels) == len(row["read"]) == len(langid.stream(some[0]))
+    assert (labels[:half] == net.languages.index(one)).mean() > 0.8 and (labels[half:] == net.languages.index(two)).mean() > 0.8
