@@ -7,7 +7,7 @@ import corpus_pipeline
 from placematch.llm import bpe, pii
 from placematch.llm.queries import vocabulary
 from tests.llm.test_pair_operators import groups_of, sets_of
-from tests.llm.test_text_operators import check_packing
+from tests.llm.test_text_operators import check_packing, learnt_plainly
 
 SMALL = "/root/testdata/sf0.01"
 
@@ -54,8 +54,12 @@ def test_stages(spark, tmp_path):
 
     before, after = by["pii"]
     assert {r["doc_id"] for r in after} == set(before)
+    patterns = learnt_plainly([r["text"] for r in before.values()])
     for r in after:
-        assert pii.base_spans(r["text"]) == [] and (r["text"] == before[r["doc_id"]]["text"]) == (not pii.base_spans(before[r["doc_id"]]["text"]))
+        text = before[r["doc_id"]]["text"]
+        found = [("id", s, e) for near, _, role, s, e in pii.entities(text) if role in (0, 1) and any(p in patterns for p in near)]
+        assert pii.base_spans(r["text"]) == [] and (r["text"] == text) == (not pii.base_spans(text) and not found)
+        assert r["text"] == pii.redacted(text, pii.base_spans(text) + found)
 
     before, after = by["packing"]
     own = bpe.load(vocabulary())
