@@ -31,16 +31,18 @@ def edit(pairs: DataFrame, places: DataFrame, normalised: bool = False) -> DataF
     return rows.withColumn("score", score).drop("x1", "x2")
 
 
-def tfidf_vectors(places: DataFrame) -> DataFrame:
-    """(place_id, words, norm): words are (word, weight), weight = idf = ln(N / df) as tf is 1 on word sets."""
+def tfidf_vectors(places: DataFrame, ids: DataFrame | None = None) -> DataFrame:
+    """(place_id, words, norm): words are (word, weight), weight = idf = ln(N / df) as tf is 1 on word sets. ids: the
+    places whose vectors are wanted; frequencies are of all places."""
     idf = idf_words(places).select("word", "idf")
-    rows = places.select("place_id", F.explode("tokens_set").alias("word")).join(idf, "word")
+    wanted = places if ids is None else places.join(ids, "place_id", "left_semi")
+    rows = wanted.select("place_id", F.explode("tokens_set").alias("word")).join(idf, "word")
     return rows.groupBy("place_id").agg(F.collect_list(F.struct("word", F.col("idf").alias("c"))).alias("words"), F.sqrt(F.sum(F.col("idf") * F.col("idf"))).alias("norm"))
 
 
 def tfidf(pairs: DataFrame, places: DataFrame) -> DataFrame:
     """pairs with score: the cosine of the idf-weighted word sets; 0 where a name has no weight."""
-    v = tfidf_vectors(places)
+    v = tfidf_vectors(places, pairs.select(F.explode(F.array("id1", "id2")).alias("place_id")).distinct())
     one = v.select(F.col("place_id").alias("id1"), F.col("words").alias("w1"), F.col("norm").alias("n1"))
     two = v.select(F.col("place_id").alias("id2"), F.map_from_entries("words").alias("w2"), F.col("norm").alias("n2"))
     dot = F.aggregate("w1", F.lit(0.0), lambda acc, x: acc + x["c"] * F.coalesce(F.try_element_at(F.col("w2"), x["word"]), F.lit(0.0)))

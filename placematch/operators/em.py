@@ -52,9 +52,10 @@ def uniform(tokens: DataFrame, jitter: float = 0.0) -> DataFrame:
     return n.select("word", (noise / F.col("n")).alias("c"), (F.lit(1.0) / F.col("n")).alias("b"))
 
 
-def with_background(tokens: DataFrame, model: Model) -> DataFrame:
-    """Token rows with c and bl, the background probability in the row's tile (global where the tile has none)."""
-    out = tokens.join(model.words, "word")
+def with_background(tokens: DataFrame, model: Model, unseen: bool = False) -> DataFrame:
+    """Token rows with c and bl, the background probability in the row's tile (global where the tile has none). unseen:
+    words that the model lacks stay, with nulls."""
+    out = tokens.join(model.words, "word", "left" if unseen else "inner")
     if model.tiles is None or model.lam == 0:
         return out.withColumn("bl", F.col("b"))
     known = model.tiles.select("tile").distinct().withColumn("known", F.lit(True))

@@ -23,10 +23,9 @@ def place_core(places: DataFrame, model: Model, alpha: float = 0.5, tokens: str
     """(place_id, pos, word, p): each word of each place, in the background of the place's tile. Words that the model
     has not seen have even odds of the floor, so p is alpha."""
     rows = places.select("place_id", F.col("tile").cast("string").alias("tile"), F.posexplode(tokens).alias("pos", "word"))
-    known = with_background(rows, model)
-    seen = known.select("place_id", "pos", "word", core_prob(F.col("c"), F.col("bl"), alpha, model.floor).alias("p"))
-    unseen = rows.join(model.words.select("word"), "word", "left_anti").select("place_id", "pos", "word", F.lit(float(alpha)).alias("p"))
-    return seen.unionByName(unseen)
+    known = with_background(rows, model, unseen=True)
+    p = F.when(F.col("c").isNull(), F.lit(float(alpha))).otherwise(core_prob(F.col("c"), F.col("bl"), alpha, model.floor))
+    return known.select("place_id", "pos", "word", p.alias("p"))
 
 
 def core_set(place_words: DataFrame, rule: str = "threshold") -> DataFrame:
