@@ -328,3 +328,12 @@ def test_search_is_exact_to_the_last_rank(spark, monkeypatch):
             want = sorted((-max(-(2**63), min(2**63 - 1, sum(s * t for s, t in zip(a, b)))), j) for j, b in q if j != i and len(b) == len(a))[:5]
             assert got[i] == [(j, -s) for s, j in want]
     assert got.keys() == {i for i, _ in q if i % 50 == 0}
+
+
+def test_removal_and_dedup_with_clashing_names(spark):
+    text = " ".join(f"word{i}" for i in range(60))
+    docs = spark.createDataFrame([(1, text, len(text)), (2, text + " tail", len(text) + 5), (3, "other", 5), (None, None, None)], "doc_id long, text string, n_chars long").selectExpr("*", "array(1) as spans_", "true as gone_", "1 as `a.b`", "2 as own_", "3 as c0")
+    out = passages.remove(docs)
+    assert out.columns == docs.columns and {r["doc_id"]: (r["text"], r["n_chars"], r["a.b"]) for r in out.collect()} == {1: (text, len(text), 1), 2: ("tail", 4, 1), 3: ("other", 5, 1), None: (None, None, 1)}
+    kept = minmax.keep_one(docs)
+    assert kept.columns == docs.columns and {r["doc_id"] for r in kept.collect()} == {1, 3, None}
