@@ -89,25 +89,31 @@ class Network:
     def _add(self, x: np.ndarray, live: np.ndarray | None, d: str, out: np.ndarray) -> None:
         """Adds what one direction says of each position to out; x and live are (time, row). No states are kept."""
         k = self.hidden
-        e, u, v, o = self.p["e" + d] + self.p["c" + d], self.p["u" + d], self.p["v" + d], self.p["o"][:k] if d == "f" else self.p["o"][k:]
+        # The logistic function is 1 / (1 + exp(-x)) and the hyperbolic tangent 1 - 2 / (1 + exp(2 x)): their factors go into
+        # the weights.
+        factor = np.repeat(np.array([-1, -1, 2], np.float32), k)
+        e, u, v, o = (self.p["e" + d] + self.p["c" + d]) * factor, -self.p["u" + d], 2 * self.p["v" + d], self.p["o"][:k] if d == "f" else self.p["o"][k:]
         h = np.zeros((x.shape[1], k), np.float32)
-        for i in range(len(x)) if d == "f" else range(len(x) - 1, -1, -1):
-            a = e.take(x[i], 0)
-            gates = h @ u
-            gates += a[:, : 2 * k]
-            gates *= 0.5
-            np.tanh(gates, out=gates)  # the logistic function by the hyperbolic tangent
-            gates *= 0.5
-            gates += 0.5
-            new = (gates[:, k:] * h) @ v
-            new += a[:, 2 * k :]
-            np.tanh(new, out=new)
-            new -= h
-            new *= gates[:, :k]
-            if live is not None:
-                new *= live[i][:, None]
-            h = h + new
-            out[i] += h @ o
+        with np.errstate(over="ignore"):
+            for i in range(len(x)) if d == "f" else range(len(x) - 1, -1, -1):
+                a = e.take(x[i], 0)
+                gates = h @ u
+                gates += a[:, : 2 * k]
+                np.exp(gates, out=gates)
+                gates += 1
+                np.reciprocal(gates, out=gates)
+                new = (gates[:, k:] * h) @ v
+                new += a[:, 2 * k :]
+                np.exp(new, out=new)
+                new += 1
+                np.divide(-2, new, out=new)
+                new += 1
+                new -= h
+                new *= gates[:, :k]
+                if live is not None:
+                    new *= live[i][:, None]
+                h = h + new
+                out[i] += h @ o
 
     def positions(self, x: np.ndarray, mask: np.ndarray) -> np.ndarray:
         """Probabilities (time, row, language)."""
