@@ -337,3 +337,32 @@ def test_removal_and_dedup_with_clashing_names(spark):
     assert out.columns == docs.columns and {r["doc_id"]: (r["text"], r["n_chars"], r["a.b"]) for r in out.collect()} == {1: (text, len(text), 1), 2: ("tail", 4, 1), 3: ("other", 5, 1), None: (None, None, 1)}
     kept = minmax.keep_one(docs)
     assert kept.columns == docs.columns and {r["doc_id"] for r in kept.collect()} == {1, 3, None}
+
+
+def test_open_windows_of_large_groups_meet_all_earlier_documents(spark, monkeypatch):
+    """A near copy whose open windows lie in groups above every bound, far from its partner in their order."""
+    monkeypatch.setattr(passages, "SMALL", 2)
+    monkeypatch.setattr(passages, "_neighbours", lambda rows, reach: rows.where("false").selectExpr("doc_id as a", "doc_id as b", "fn", "lr as a_lr", "lr as b_lr"))
+    r = np.random.default_rng(7)
+    word = lambda: f"u{r.integers(0, 10**7)}"
+    own = lambda n: [word() for _ in range(n)]
+    line, left, right = own(30), own(40), own(40)
+    near = [list(left), list(left)]
+    near[0][33], near[1][33] = word(), word()
+    rows = [own(80) + line + own(80), own(80) + left + line + right + own(80), own(80) + near[0] + line + right + own(80), own(60) + near[1] + line + own(70)]
+    rows += [own(50) + line + own(50) for _ in range(20)]
+    df = spark.createDataFrame([(i, " ".join(w)) for i, w in enumerate(rows)], "doc_id long, text string")
+    assert {w["doc_id"] for w in passages.find(df).collect()} == {2, 3}
+
+
+def test_rarest_shingles_of_a_run_meet_all_that_have_most_of_it():
+    r = np.random.default_rng(5)
+    often = r.integers(0, 9, passages.BUCKETS)
+    for _ in range(200):
+        t = int(r.integers(9, 47))
+        s = r.integers(0, 2**63, int(r.integers(t, 3 * t)), np.uint64) * np.uint64(2)
+        at = int(r.integers(0, len(s)))
+        chosen = passages._rarest(s, np.array([at]), t, often)
+        start = int(r.integers(max(0, at - t + 1), min(at, len(s) - t) + 1))
+        run = np.delete(s[start : start + t], r.choice(t, t // 9, replace=False))
+        assert len(np.intersect1d(chosen, run)) > 0
