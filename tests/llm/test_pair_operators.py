@@ -340,7 +340,7 @@ def test_removal_and_dedup_with_clashing_names(spark):
 
 
 def test_open_windows_of_large_groups_meet_all_earlier_documents(spark, monkeypatch):
-    """A near copy whose open windows lie in groups above every bound, far from its partner in their order."""
+    """Passages are found without neighbours in large groups too (first documents of a run may find these already)."""
     monkeypatch.setattr(passages, "SMALL", 2)
     monkeypatch.setattr(passages, "_neighbours", lambda rows, reach: rows.where("false").selectExpr("doc_id as a", "doc_id as b", "fn", "lr as a_lr", "lr as b_lr"))
     r = np.random.default_rng(7)
