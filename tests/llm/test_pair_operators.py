@@ -366,3 +366,12 @@ def test_rarest_shingles_of_a_run_meet_all_that_have_most_of_it():
         start = int(r.integers(max(0, at - t + 1), min(at, len(s) - t) + 1))
         run = np.delete(s[start : start + t], r.choice(t, t // 9, replace=False))
         assert len(np.intersect1d(chosen, run)) > 0
+
+
+def test_passages_within_longer_ones_are_one_row(spark):
+    row = lambda d, s, e, k: (d, s, e, k, s, e, 1.0)
+    found = [row(5, 0, 100, 1), row(5, 10, 70, 2), row(5, 0, 100, 3), row(5, 80, 150, 2), row(3, 0, 100, 1), row(9, 0, 60, 8), row(9, 0, 50, 7), row(9, 0, 50, 5), row(5, 0, 100, 1)]
+    got = passages.maximal(spark.createDataFrame(found, passages.PASSAGE)).collect()
+    plain = {(w["doc_id"], w["start_word"], w["end_word"], w["keeper_id"]) for w in got}
+    assert len(got) == len(plain) == 6
+    assert plain == {(5, 0, 100, 1), (5, 80, 150, 2), (3, 0, 100, 1), (9, 0, 60, 8), (9, 0, 50, 7), (9, 0, 50, 5)}
