@@ -160,8 +160,14 @@ def link(docs: DataFrame, size: int = 5, percent: int = 80, rows: int = ROWS, co
     keep = Scratch(docs.sparkSession, "minmax")
     sig = keep.keep(signatures(docs, size, rows, count))
     classes = keep.keep(sig.where("n_shingles > 0 and doc_id is not null").groupBy("n_shingles", "set_hash").agg(F.min("doc_id").alias("node"), F.first("keys").alias("keys"), F.first("low").alias("low")))
+    # The bands' keys and the signatures are most of both tables: each is held only until it has been used.
+    sig = keep.keep(sig.select("doc_id", "n_shingles", "set_hash"))
+    keep.drop(1)
     member = classes.select("node", F.col("n_shingles").alias("n"), F.explode("keys").alias("key"))
     buckets = keep.keep(member.join(member.groupBy("key").agg(F.count("*").alias("m")).where("m > 1"), "key"))
+    names, low = keep.keep(classes.select("n_shingles", "set_hash", "node")), keep.keep(classes.select("node", "low"))
+    keep.drop(2)
+    long_lived = {3, keep.n - 1}
 
     # The sets of the classes that share a bucket, read once.
     needed = buckets.groupBy("node").agg((F.sum("m") - F.count("*")).alias("fellows"))
@@ -174,12 +180,15 @@ def link(docs: DataFrame, size: int = 5, percent: int = 80, rows: int = ROWS, co
     central = buckets.join(needed, "node").groupBy("key").agg(F.max(F.struct("fellows", -F.col("node"), "node", "n")).alias("hub")).select("key", F.col("hub.node").alias("hub"), F.col("hub.n").alias("n_hub"))
     star = buckets.join(central, "key").where((F.col("node") != F.col("hub")) & (F.least("n", "n_hub") * 100 >= F.greatest("n", "n_hub") * percent))
     star = star.select(F.least("node", "hub").alias("a"), F.greatest("node", "hub").alias("b")).distinct()
-    found = keep.keep(confirmed(keep.keep(alike(star, classes.select("node", "low"))), sets, percent))
+    found = keep.keep(confirmed(keep.keep(alike(star, low)), sets, percent))
+    keep.drop(max(long_lived) + 1)
+    let_go(docs.sparkSession)
     small = text_pass(sets, ["node", "own"], "node long, small binary", lambda: lambda b: {"node": b["node"], "small": [np.frombuffer(x, "<u8").astype("<u2").tobytes() for x in b["own"]]})
     more = keep.keep(rest(buckets, components(found, keep), small, percent, keep))
     labels = components(found.unionByName(confirmed(more, sets, percent)), keep)
-    keep.drop(*range(3, keep.n))  # all but the signatures, the classes and the last table of components
-    of_class = classes.select("n_shingles", "set_hash", F.col("node").alias("own")).join(labels.withColumnRenamed("node", "own"), "own", "left").select("n_shingles", "set_hash", F.coalesce("component", "own").alias("component"))
+    keep.drop(*(set(range(1, keep.n)) - long_lived))  # all but the sets' hashes, the classes and the last table of components
+    let_go(docs.sparkSession)
+    of_class = names.select("n_shingles", "set_hash", F.col("node").alias("own")).join(labels.withColumnRenamed("node", "own"), "own", "left").select("n_shingles", "set_hash", F.coalesce("component", "own").alias("component"))
     out = sig.select("doc_id", "n_shingles", "set_hash").join(of_class, ["n_shingles", "set_hash"], "left")
     out = out.withColumn("component_id", F.when((F.col("n_shingles") > 0) & F.col("doc_id").isNotNull(), F.col("component")).otherwise(F.col("doc_id")))
     return out.select("doc_id", "n_shingles", "component_id", F.col("doc_id").eqNullSafe(F.col("component_id")).alias("kept"))

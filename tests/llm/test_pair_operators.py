@@ -2,6 +2,7 @@
 
 import re
 from collections import defaultdict
+from pathlib import Path
 
 import numpy as np
 import pytest
@@ -192,6 +193,19 @@ def test_min_max_query_and_odd_rows(spark, odd_docs, no_docs):
     assert minmax.keep_one(odd_docs).columns == odd_docs.columns and minmax.link(no_docs).isEmpty()
 
 
+def bytes_under(path):
+    return sum(p.stat().st_size for p in Path(re.sub("^file:/*", "/", path)).rglob("*.parquet"))
+
+
+def test_signatures_go_once_they_are_used(spark, monkeypatch):
+    made = []
+    monkeypatch.setattr(minmax, "Scratch", lambda *a: made.append(Scratch(*a)) or made[-1])
+    docs = spark.createDataFrame([(i, " ".join(f"w{i}x{j}" for j in range(20))) for i in range(2000)], "doc_id long, text string")
+    out = minmax.link(docs)
+    assert bytes_under(made[0].base) < 2000 * 120  # a signature and its bands' keys have 432 bytes
+    assert out.where("kept").count() == 2000
+
+
 def test_components(spark):
     links = spark.createDataFrame([(i, i + 1) for i in range(40)] + [(90, 80), (80, 90)], "a long, b long")
     assert {w["node"]: w["component"] for w in components(links, Scratch(spark, "t")).collect()} == {**{i: 0 for i in range(41)}, 80: 80, 90: 80}
@@ -375,3 +389,16 @@ def test_passages_within_longer_ones_are_one_row(spark):
     plain = {(w["doc_id"], w["start_word"], w["end_word"], w["keeper_id"]) for w in got}
     assert len(got) == len(plain) == 6
     assert plain == {(5, 0, 100, 1), (5, 80, 150, 2), (3, 0, 100, 1), (9, 0, 60, 8), (9, 0, 50, 7), (9, 0, 50, 5)}
+
+
+def test_texts_go_to_their_pairs_smaller_than_their_shingles(spark):
+    r = np.random.default_rng(9)
+    rows = [" ".join(f"word{r.integers(0, 300)}" for _ in range(2000)) for _ in range(4)]
+    rows[1] = rows[0].upper().replace(" ", "\n")
+    rows[3] = f"{rows[3]} {rows[2]}"
+    docs = spark.createDataFrame(list(enumerate(rows)), "doc_id long, text string")
+    pairs = spark.createDataFrame([(a, b, [[0, passages.WHOLE, 0, passages.WHOLE]]) for a, b in ((0, 1), (0, 2), (2, 3))], "a long, b long, regions array<array<int>>")
+    keep = Scratch(spark, "t")
+    found = passages._confirmed(docs, pairs, 5, 46, 80, keep).collect()
+    assert {(w["doc_id"], w["start_word"], w["end_word"], w["keeper_id"], w["keeper_start"], w["keeper_end"]) for w in found} == {(1, 0, 2000, 0, 0, 2000), (3, 2000, 4000, 2, 0, 2000)}
+    assert bytes_under(keep.base) < 8 * 10_000 / 2
