@@ -402,3 +402,35 @@ def test_texts_go_to_their_pairs_smaller_than_their_shingles(spark):
     found = passages._confirmed(docs, pairs, 5, 46, 80, keep).collect()
     assert {(w["doc_id"], w["start_word"], w["end_word"], w["keeper_id"], w["keeper_start"], w["keeper_end"]) for w in found} == {(1, 0, 2000, 0, 0, 2000), (3, 2000, 4000, 2, 0, 2000)}
     assert bytes_under(keep.base) < 8 * 10_000 / 2
+
+
+def test_a_word_said_again_and_again_has_few_windows(spark):
+    """Before, each place of such a run headed a window of its own, about 290 here for each hash function."""
+    own = lambda k: [f"u{k}x{i}" for i in range(60)]
+    rows = [own(0) + ["the"] * 300 + own(1), own(2) + ["the"] * 200, own(3) + ["the"] * 40 + own(4), ["the"] * 400 + own(5)]
+    df = spark.createDataFrame([(i, " ".join(w)) for i, w in enumerate(rows)], "doc_id long, text string")
+    got = passages.windows(df, 5, 46, 4).collect()
+    assert len(got) <= 4 * sum(2 * 120 // 46 + 4 for _ in rows)
+    for d, (s, e) in enumerate(((60, 355), (60, 255), (60, 95), (0, 395))):
+        of = [w for w in got if w["doc_id"] == d and w["c"] in (s, e)]
+        assert all(w["l"] <= s and w["r"] >= e for w in of) and (d == 2 or {w["c"] for w in of} == {s, e})
+    found = {(w["doc_id"], w["start_word"], w["end_word"], w["keeper_id"]) for w in passages.find(df).collect()}
+    assert found == {(1, 60, 260, 0), (3, 0, 400, 0)}
+
+
+def test_a_repeated_shingle_is_a_passage_within_a_stretch_that_is_not_alike():
+    r = np.random.default_rng(3)
+    x, own = (r.integers(0, 2**63, n, np.uint64) for n in (10, 100))
+    said = np.full(60, 5, np.uint64)
+    a, b = np.r_[x, own, said], np.r_[x, said]
+    assert passages.passages_of(a, lambda i, j: b[i:j], [(0, passages.WHOLE, 0, passages.WHOLE)], 46, 80) == [(10, 70, 110, 170, 1.0)]
+
+
+def test_shingles_by_bytes_are_equal_where_words_are():
+    texts = ["", " ", "A b\tC  d\x0be f", "a B c D e F", "x" * 300 + " a b c d e", "a b c d\u00a0e", "e d c b a b c d e", "ab c d e f a bc d e f"]
+    texts += [" ".join("abc"[i % 3] * (i % 5 + 1) for i in range(k, k + 40)) for k in range(9)]
+    for part in (texts, [], [""]):
+        got, ends = shingles.shingles_of_texts([t.encode() for t in part], 5)
+        want, same = shingles.shingles_of_all([shingles.words(t) for t in part], 5)
+        assert ends.tolist() == same.tolist() and len(got) == len(want)
+        assert len({*zip(got.tolist(), want.tolist())}) == len({*got.tolist()}) == len({*want.tolist()})
